@@ -155,7 +155,7 @@ def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int | None =
         with store.open_output_stream(own) as out:
             out.write(data)
         store.move(own, name)
-        yield pa.RecordBatch.from_pylist([{"shard": task.partitionId(), "path": name, "n_docs": len(names), "n_ids": n}])
+        yield pa.RecordBatch.from_arrays([pa.array([task.partitionId()], pa.int32()), pa.array([name]), pa.array([len(names)], pa.int64()), pa.array([n], pa.int64())], ["shard", "path", "n_docs", "n_ids"])
 
     return cols.mapInArrow(write, "shard int, path string, n_docs bigint, n_ids bigint")
 
