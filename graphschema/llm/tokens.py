@@ -15,11 +15,12 @@ import numpy as np
 
 #: Characters handled at once, and pieces and their longest length kept between batches: bounds of a worker's memory.
 CHARS_AT_ONCE = 2_000_000
-PIECES_KEPT = 800_000
+PIECES_KEPT = 600_000
 PIECES_AT_ONCE = 5_000
 LONGEST_KEPT = 48
 
 _inner_space = re.compile(r"(?<=\S) (?=\S)")
+_odd_end = re.compile(r"(?:^| )\s|\s(?: |$)")
 _encoders: dict[str, "PieceEncoder"] = {}
 
 
@@ -32,18 +33,19 @@ class PieceEncoder:
 
         self.library = Tokenizer.from_file(path)
         self.inner: dict[str, bytes] = {}
+        self.again: set[str] = set()
         names = [self.library.id_to_token(i) for i in range(self.library.get_vocab_size())]
         self.bytes_of = np.array([len(x or "") for x in names], np.int64)  # a byte-level token has a character for each byte
 
     def _by_library(self, pieces: list[str]) -> list[bytes]:
-        return [np.asarray(x.ids, "<u4").tobytes() for x in self.library.encode_batch(pieces, add_special_tokens=False)]
+        return [np.asarray(x.ids, "<u4").tobytes() for x in self.library.encode_batch_fast(pieces, add_special_tokens=False)]
 
     def _inner_ids(self, pieces: list[str]) -> list[bytes]:
         """Ids of pieces that begin with a space: many at once as one text, cut where their bytes end."""
         out: list[bytes] = []
         for at in range(0, len(pieces), PIECES_AT_ONCE):
             own = pieces[at : at + PIECES_AT_ONCE]
-            ids = np.asarray(self.library.encode("".join(own), add_special_tokens=False).ids, "<u4")
+            ids = np.asarray(self.library.encode_batch_fast(["".join(own)], add_special_tokens=False)[0].ids, "<u4")
             ends = np.cumsum([len(x.encode()) for x in own])
             last = np.searchsorted(np.cumsum(self.bytes_of[ids]), ends) + 1
             data, at_id = ids.tobytes(), 0
@@ -68,12 +70,13 @@ class PieceEncoder:
         split = [x.split(" ") for x in texts]
         wanted = set().union(*split)
         # A space beside white space is no place to cut; kept pieces have none at their ends, so only new ones are looked at.
-        odd = {x for x in wanted - self.inner.keys() if not x or x[0].isspace() or x[-1].isspace()}
-        if odd:
-            split = [pieces if odd.isdisjoint(pieces) else _inner_space.split(text) for text, pieces in zip(texts, split)]
-        wanted = set().union(*(x[1:] for x in split))
-        heads = self._by_library([x[0] for x in split])
         new = list(wanted - self.inner.keys())
+        if "" in wanted or _odd_end.search(" ".join(new)):
+            split = [_inner_space.split(x) for x in texts]
+            wanted = set().union(*(x[1:] for x in split))
+            new = list(wanted - self.inner.keys())
+        heads = self._by_library([x[0] for x in split])
+        self.again.update(wanted.difference(new))
         self.inner.update(zip(new, self._inner_ids([" " + x for x in new])))
         ids = self.inner.__getitem__
         for head, pieces in zip(heads, split):
@@ -81,8 +84,10 @@ class PieceEncoder:
         for piece in new:
             if len(piece) > LONGEST_KEPT:
                 del self.inner[piece]
-        if len(self.inner) > PIECES_KEPT:
-            self.inner.clear()
+        if len(self.inner) > PIECES_KEPT:  # those met more than once stay, or of the last batch if they are too many
+            stay = self.again if len(self.again) < PIECES_KEPT // 2 else wanted
+            self.inner = {x: self.inner[x] for x in stay if x in self.inner}
+            self.again = set()
 
 
 def encoder(path: str) -> PieceEncoder:
