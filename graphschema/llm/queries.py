@@ -8,7 +8,7 @@ from graphschema import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import media, packing, simple8b
+from . import media, mixing, packing, quality, simple8b
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -29,9 +29,17 @@ def op5_simple8b_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simple8b.encode_corpus(spark, table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), end_id=2)
 
 
+def op7_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix_report(mixing.mix_documents(spark, table(spark, sf_dir, "documents"))).select("doc_id", "size", "source_size", "target", "taken")
+
+
+def op8_importance_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.importance_resample(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids)}
+    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op7_mix_sources, op8_importance_resampling)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op7_mix_sources": mixing.ORACLE_SQL}
