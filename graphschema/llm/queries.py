@@ -8,7 +8,7 @@ from graphschema import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import media, mixing, packing, quality, simple8b
+from . import media, minhash, mixing, packing, quality, simple8b
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -37,8 +37,12 @@ def op8_importance_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.importance_resample(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(spark, table(spark, sf_dir, "documents"), words=3, similar=(85, 100))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op7_mix_sources, op8_importance_resampling)}
+    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op7_mix_sources, op8_importance_resampling, op10_minhash_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
