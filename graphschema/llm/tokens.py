@@ -15,7 +15,7 @@ import numpy as np
 
 #: Characters handled at once, and pieces and their longest length kept between batches: bounds of a worker's memory.
 CHARS_AT_ONCE = 2_000_000
-PIECES_KEPT = 600_000
+PIECES_KEPT = 1_000_000
 PIECES_AT_ONCE = 5_000
 LONGEST_KEPT = 48
 
