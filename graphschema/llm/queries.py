@@ -8,7 +8,7 @@ from graphschema import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import media, minhash, mixing, packing, quality, simple8b
+from . import media, minhash, mixing, packing, quality, simple8b, toxicity
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -29,6 +29,10 @@ def op5_simple8b_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simple8b.encode_corpus(spark, table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), end_id=2)
 
 
+def op6_weak_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), threshold=0.3)
+
+
 def op7_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_report(mixing.mix_documents(spark, table(spark, sf_dir, "documents"))).select("doc_id", "size", "source_size", "target", "taken")
 
@@ -42,7 +46,7 @@ def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op7_mix_sources, op8_importance_resampling, op10_minhash_near_dedup)}
+    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op6_weak_toxicity, op7_mix_sources, op8_importance_resampling, op10_minhash_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
