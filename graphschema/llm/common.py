@@ -58,9 +58,14 @@ def release(spark: SparkSession) -> None:
 
 
 def materialise(spark: SparkSession, df: DataFrame, tag: str, codec: str = "zstd") -> DataFrame:
-    """Cuts lineage: writes the frame to the shared folder and reads it again."""
+    """Cuts lineage: writes the frame to the shared folder and reads it again.
+
+    A collection of the driver's garbage then lets Spark delete the shuffle files of what has been written, so a chain of steps
+    needs the disk of its largest step, not of all.
+    """
     path = new_folder(spark, tag)
     df.write.option("compression", codec).parquet(path)
+    spark.sparkContext._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -8,7 +8,7 @@ from graphschema import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import media, minhash, mixing, packing, quality, simple8b, toxicity
+from . import media, minhash, mixing, packing, quality, repeats, simple8b, toxicity
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -41,12 +41,17 @@ def op8_importance_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.importance_resample(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op9_repeated_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = repeats.remove_repeats(spark, table(spark, sf_dir, "documents"), window=20)
+    return kept.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept_text").cast("binary"), 256).alias("kept_sha256"))
+
+
 def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(spark, table(spark, sf_dir, "documents"), words=3, similar=(85, 100))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op6_weak_toxicity, op7_mix_sources, op8_importance_resampling, op10_minhash_near_dedup)}
+    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op6_weak_toxicity, op7_mix_sources, op8_importance_resampling, op9_repeated_phrases, op10_minhash_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
