@@ -69,30 +69,28 @@ def sketch_documents(docs: DataFrame, n: int) -> DataFrame:
 
 def candidate_pairs(spark: SparkSession, sketches: DataFrame, similar: tuple[int, int], list_limit: int = 12) -> DataFrame:
     """Pairs (a < b) that share a list; sketches: doc_id, n_shingles, sketch, one row for each distinct set."""
-    entry = F.posexplode(F.slice("sketch", 1, KEYS)).alias("at", "value")
-    rows = sketches.select("doc_id", "n_shingles", F.slice("sketch", 1, KEYS).alias("sketch"), entry)
+    heads = sketches.select("doc_id", "n_shingles", F.slice("sketch", 1, KEYS).alias("sketch"))
+    rows = heads.select("*", F.explode(F.sequence(F.lit(0), F.size("sketch") - 1)).alias("at"))
     found: list[DataFrame] = []
     close = lambda x, y: F.least(x, y) * similar[1] >= F.greatest(x, y) * similar[0]
-
     for length in range(1, RUNS + 1):
-        # The run of `length` retained values from this place on, around the end; short sketches repeat.
+        # The run of `length` retained values from this place on, around the end; short sketches repeat. Lists move without sketches.
         run = F.transform(F.sequence(F.lit(0), F.lit(length - 1)), lambda k: F.element_at("sketch", (F.pmod(F.col("at") + k, F.size("sketch")) + 1).cast("int")))
-        keyed = rows.withColumn("key", F.xxhash64(run))
+        keyed = rows.select(F.xxhash64(run).alias("key"), "doc_id", F.col("n_shingles").cast("int").alias("n_shingles"), F.col("at").cast("byte").alias("at"))
         sizes = keyed.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
-        shared = keyed.join(sizes, "key").select("key", "doc_id", "n_shingles", "at", "members", *(["sketch"] if length < RUNS else []))
-        shared = materialise(spark, shared, "lists")
+        shared = materialise(spark, keyed.join(sizes, "key"), "lists")
         small = shared.where(F.col("members") <= list_limit).groupBy("key").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n_shingles"))).alias("m"))
         both = F.explode(F.flatten(F.transform("m", lambda x: F.transform(F.filter("m", lambda y: (y["doc_id"] > x["doc_id"]) & close(x["n_shingles"], y["n_shingles"])), lambda y: F.struct(x["doc_id"].alias("a"), y["doc_id"].alias("b"))))))
         found.append(small.select(both.alias("p")).select("p.a", "p.b"))
-        rows = shared.where(F.col("members") > list_limit)
+        long = shared.where(F.col("members") > list_limit)
         if length < RUNS:
-            if not rows.limit(1).count():
+            if not long.limit(1).count():
                 break
-            rows = rows.select("doc_id", "n_shingles", "sketch", "at")
+            rows = long.select("doc_id", "at").join(heads, "doc_id")
         else:  # long lists of the longest runs: groups of near copies; each member meets two centres of the list
             by = F.struct(F.xxhash64("key", "doc_id"), "doc_id", "n_shingles")
-            centres = rows.groupBy("key").agg(F.min(by).alias("low"), F.max(by).alias("high"))
-            near = rows.select("key", "doc_id", "n_shingles").join(centres, "key")
+            centres = long.groupBy("key").agg(F.min(by).alias("low"), F.max(by).alias("high"))
+            near = long.select("key", "doc_id", "n_shingles").join(centres, "key")
             for c in ("low", "high"):
                 x, y = F.col("doc_id"), F.col(f"{c}.doc_id")
                 found.append(near.where((x != y) & close(F.col("n_shingles"), F.col(f"{c}.n_shingles"))).select(F.least(x, y).alias("a"), F.greatest(x, y).alias("b")))
