@@ -8,12 +8,16 @@ from graphschema import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import media, minhash, mixing, packing, quality, repeats, simple8b, toxicity
+from . import embeddings, media, minhash, mixing, packing, quality, repeats, simple8b, toxicity
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
 
 
+def op2_itq_near_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embeddings.near_vectors(spark, table(spark, sf_dir, "embeddings"), least=0.98)
+
+
 def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_corpus(spark, table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), capacity=2048, separator=0)
 
@@ -51,8 +55,8 @@ def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op6_weak_toxicity, op7_mix_sources, op8_importance_resampling, op9_repeated_phrases, op10_minhash_near_dedup)}
+    return {f.__name__: f for f in (op2_itq_near_vectors, op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op6_weak_toxicity, op7_mix_sources, op8_importance_resampling, op9_repeated_phrases, op10_minhash_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_mix_sources": mixing.ORACLE_SQL}
+    return {"op2_itq_near_vectors": embeddings.ORACLE_SQL, "op7_mix_sources": mixing.ORACLE_SQL}
