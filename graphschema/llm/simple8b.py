@@ -22,6 +22,7 @@ from .tokens import encoder
 
 MAGIC = b"S8BIDS01"
 BLOCK = 1024
+CHUNK_BLOCKS = 512
 
 # Ids in a word by selector; selector 0 is a run of zeros and selector 1 the escape, whose value is the
 # next word. Bits of each id by selector.
@@ -99,19 +100,49 @@ def unpack(words: np.ndarray) -> np.ndarray:
     return out
 
 
-def shard_bytes(doc_ids: list[int | None], ids: list[bytes]) -> tuple[bytes, int]:
-    """A whole shard file for documents in this order (ids: little-endian unsigned 32-bit), and its number of ids."""
-    values = np.frombuffer(b"".join(ids), "<u4")
-    words, blocks = pack(values)
-    lengths = np.array([len(x) // 4 for x in ids], "<i8")
-    null = np.array([x is None for x in doc_ids], np.uint8)
-    names = np.array([0 if x is None else x for x in doc_ids], "<i8")
-    trailer = np.array([len(doc_ids), len(values), len(blocks), len(words), BLOCK], "<i8")
-    return b"".join([MAGIC, words.astype("<u8").tobytes(), names.tobytes(), null.tobytes(), lengths.tobytes(), blocks.astype("<i8").tobytes(), trailer.tobytes(), MAGIC]), len(values)
-
-
-def shard_parts(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+class ShardWriter:
+    """Writes one shard file to a stream, packing CHUNK ids at a time; add() takes little-endian unsigned 32-bit ids."""
+
+    CHUNK = CHUNK_BLOCKS * BLOCK
+
+    def __init__(self, out):
+        self.out, self.names, self.lengths, self.waiting, self.n_waiting, self.n_words, self.n_ids = out, [], [], [], 0, 0, 0
+        self.blocks = [np.zeros(0, np.int64)]
+        out.write(MAGIC)
+
+    def add(self, name: int | None, ids: bytes) -> None:
+        self.names.append(name)
+        self.lengths.append(len(ids) // 4)
+        self.waiting.append(ids)
+        self.n_waiting += len(ids) // 4
+        if self.n_waiting >= self.CHUNK:
+            self._pack(self.n_waiting // BLOCK * BLOCK)
+
+    def _pack(self, n: int) -> None:
+        data = b"".join(self.waiting)
+        words, blocks = pack(np.frombuffer(data, "<u4", n))
+        self.out.write(words.astype("<u8").tobytes())
+        self.blocks.append(blocks[:-1] + self.n_words)
+        self.n_words += len(words)
+        self.n_ids += n
+        self.waiting, self.n_waiting = [data[4 * n :]], len(data) // 4 - n
+
+    def close(self) -> int:
+        """Writes the footer; the number of ids."""
+        self._pack(self.n_waiting)
+        names = np.array([0 if x is None else x for x in self.names], "<i8")
+        null = np.array([x is None for x in self.names], np.uint8)
+        blocks = np.append(np.concatenate(self.blocks), self.n_words).astype("<i8")
+        trailer = np.array([len(names), self.n_ids, len(blocks), self.n_words, BLOCK], "<i8")
+        for x in (names, null, np.array(self.lengths, "<i8"), blocks, trailer):
+            self.out.write(x.tobytes())
+        self.out.write(MAGIC)
+        return self.n_ids
+
+
+def shard_parts(data: bytes | pa.Buffer) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Words, document ids, mask of null ids, ids per document, block offsets of a shard file."""
+    data = memoryview(data)
     if data[:8] != MAGIC or data[-8:] != MAGIC:
         raise ValueError("not a shard of token ids, or a truncated one")
     docs, _, blocks, words, _ = np.frombuffer(data, "<i8", 5, len(data) - 48).tolist()
@@ -128,7 +159,7 @@ def read_block(data: bytes, k: int) -> np.ndarray:
     return unpack(words[blocks[k] : blocks[k + 1]])
 
 
-def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int | None = 2, shard_mb: float = 6) -> DataFrame:
+def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int | None = 2, shard_mb: float = 4) -> DataFrame:
     """Encodes every whole text (null: empty) and writes shard files in ascending doc_id order (nulls first).
 
     Range partitions become shards of some MB, so no task grows with the corpus. A task writes under a name of its own
@@ -140,22 +171,24 @@ def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int | None =
     end = b"" if end_id is None else np.array([end_id], "<u4").tobytes()
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names, ids = [], []
-        for batch in batches:
-            names += batch.column(0).to_pylist()
-            ids += [x + end for x in encoder(tokenizer).encode(batch.column(1).to_pylist())]
-        if not names:
-            return
         task = TaskContext.get()
-        data, n = shard_bytes(names, ids)
         store, root = pafs.FileSystem.from_uri(folder)
-        store.create_dir(root, recursive=True)
+        own, writer = f"{root}/_writing-{task.partitionId()}-{task.taskAttemptId()}", None
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                if writer is None:
+                    store.create_dir(root, recursive=True)
+                    writer = ShardWriter(store.open_output_stream(own))
+                for name, ids in zip(part.column(0).to_pylist(), encoder(tokenizer).encode(part.column(1).to_pylist())):
+                    writer.add(name, ids + end)
+        if writer is None:
+            return
+        n = writer.close()
+        writer.out.close()
         name = f"{root}/shard-{task.partitionId():06d}.s8b"
-        own = f"{root}/_writing-{task.partitionId()}-{task.taskAttemptId()}"
-        with store.open_output_stream(own) as out:
-            out.write(data)
         store.move(own, name)
-        yield pa.RecordBatch.from_arrays([pa.array([task.partitionId()], pa.int32()), pa.array([name]), pa.array([len(names)], pa.int64()), pa.array([n], pa.int64())], ["shard", "path", "n_docs", "n_ids"])
+        yield pa.RecordBatch.from_arrays([pa.array([task.partitionId()], pa.int32()), pa.array([name]), pa.array([len(writer.names)], pa.int64()), pa.array([n], pa.int64())], ["shard", "path", "n_docs", "n_ids"])
 
     return cols.mapInArrow(write, "shard int, path string, n_docs bigint, n_ids bigint")
 
@@ -167,11 +200,23 @@ def read_ids(spark: SparkSession, folder: str, with_ids: bool = False) -> DataFr
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for path, data in zip(batch.column(0).to_pylist(), batch.column(1)):
-                words, names, null, lengths, _ = shard_parts(data.as_buffer().to_pybytes())
-                ids = unpack(words).astype("<u4")
+                data = data.as_buffer()
+                words, names, null, lengths, blocks = shard_parts(data)
                 ends = np.cumsum(lengths)
-                view = memoryview(ids.tobytes())
-                crc = [zlib.crc32(view[4 * (e - n) : 4 * e]) for e, n in zip(ends.tolist(), lengths.tolist())]
+                crc, kept, begun, length, k = [], [], 0, lengths.tolist(), 0
+                for at in range(0, len(blocks) - 1, CHUNK_BLOCKS):  # some blocks at a time
+                    stop = min(at + CHUNK_BLOCKS, len(blocks) - 1)
+                    ids = unpack(words[blocks[at] : blocks[stop]]).astype("<u4").tobytes()
+                    if with_ids:
+                        kept.append(ids)
+                    view, here = memoryview(ids), 0
+                    while k < len(length) and (need := 4 * length[k] - (begun_bytes := 4 * begun)) <= len(ids) - here:
+                        crc.append(zlib.crc32(view[here : here + need], value if begun_bytes else 0))
+                        here, begun, k = here + need, 0, k + 1
+                    if here < len(ids):
+                        value = zlib.crc32(view[here:], value if begun else 0)
+                        begun += (len(ids) - here) // 4
+                crc += [0] * (len(length) - len(crc))
                 cols = [
                     pa.array(np.full(len(names), int(path.rsplit("-", 1)[1][:-4]), np.int32)),
                     pa.array(names, mask=null.astype(bool)),
@@ -181,7 +226,7 @@ def read_ids(spark: SparkSession, folder: str, with_ids: bool = False) -> DataFr
                     pa.array(crc, pa.int64()),
                 ]
                 if with_ids:
-                    cols.append(pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array(ids.astype(np.int32))))
+                    cols.append(pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array(np.frombuffer(b"".join(kept), "<u4").astype(np.int32))))
                 yield pa.RecordBatch.from_arrays(cols, ["shard", "doc_id", "place", "first", "n_tokens", "ids_crc32"] + ["ids"] * with_ids)
 
     files = spark.read.format("binaryFile").option("pathGlobFilter", "*.s8b").load(folder).select("path", "content")

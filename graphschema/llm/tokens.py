@@ -14,7 +14,7 @@ from collections.abc import Iterator
 import numpy as np
 
 #: Characters handled at once, and pieces and their longest length kept between batches: bounds of a worker's memory.
-CHARS_AT_ONCE = 2_000_000
+CHARS_AT_ONCE = 1_500_000
 PIECES_KEPT = 1_000_000
 PIECES_AT_ONCE = 5_000
 LONGEST_KEPT = 48
