@@ -8,12 +8,17 @@ from graphschema import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import embeddings, media, minhash, mixing, packing, quality, repeats, simple8b, toxicity
+from . import embeddings, lines, media, minhash, mixing, packing, quality, repeats, simple8b, toxicity
 from .common import table
 
 TOKENIZER = "byte_bpe_50k.json"
 
 
+def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = lines.dedup_lines(spark, table(spark, sf_dir, "documents"))
+    return kept.select(F.col("doc_id").cast("bigint").alias("doc_id"), "n_lines", "n_removed", F.sha2(F.col("text").cast("binary"), 256).alias("kept_sha256"))
+
+
 def op2_itq_near_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embeddings.near_vectors(spark, table(spark, sf_dir, "embeddings"), least=0.98)
 
@@ -55,7 +60,7 @@ def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_itq_near_vectors, op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op6_weak_toxicity, op7_mix_sources, op8_importance_resampling, op9_repeated_phrases, op10_minhash_near_dedup)}
+    return {f.__name__: f for f in (op1_line_dedup, op2_itq_near_vectors, op3_best_fit_packing, op4_media_columns, op5_simple8b_ids, op6_weak_toxicity, op7_mix_sources, op8_importance_resampling, op9_repeated_phrases, op10_minhash_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
