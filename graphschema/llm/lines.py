@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from .common import WORD, materialise
 
 BUCKETS = 1 << 15
+NO_ID = -(1 << 63)
 
 
 def line_words(line: Column) -> Column:
@@ -23,9 +24,9 @@ def line_words(line: Column) -> Column:
 
 
 def split_lines(docs: DataFrame) -> DataFrame:
-    """pos (doc_id), h (hash of the text), line_no (from 0), line; lines end at \\n; null texts have no lines."""
+    """pos (doc_id, NO_ID for null), h (hash of the text), line_no (from 0), line; lines end at \\n; null texts have no lines."""
     text = F.col("text").cast("string")
-    rows = docs.where("text is not null").select(F.col("doc_id").cast("bigint").alias("pos"), F.xxhash64(text).alias("h"), text.alias("text"))
+    rows = docs.where("text is not null").select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("pos"), F.xxhash64(text).alias("h"), text.alias("text"))
     return rows.select("pos", "h", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
 
 
@@ -97,10 +98,10 @@ def dedup_lines(spark: SparkSession, docs: DataFrame, similar: tuple[int, int] =
     classes = materialise(spark, line_classes(spark, docs), "lines")
     gone = matched_classes(spark, classes, similar)
     first = classes.select("pos", "h", "line_no").join(gone, ["pos", "h", "line_no"], "left_anti")
-    keep = first.groupBy(F.coalesce("pos", F.lit(-(1 << 63))).alias("k_pos"), F.col("h").alias("k_h")).agg(F.collect_list("line_no").alias("keep"))  # of one text
+    keep = first.groupBy(F.col("pos").alias("k_pos"), F.col("h").alias("k_h")).agg(F.collect_list("line_no").alias("keep"))  # of one text
     keep = materialise(spark, keep, "keep")
     text = F.col("text").cast("string")
-    rows = docs.withColumn("_pos", F.coalesce(F.col("doc_id").cast("bigint"), F.lit(-(1 << 63)))).withColumn("_h", F.xxhash64(text))
+    rows = docs.withColumn("_pos", F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))).withColumn("_h", F.xxhash64(text))
     joined = rows.join(keep, (F.col("_pos") == F.col("k_pos")) & (F.col("_h") == F.col("k_h")), "left")
     lines = F.split(text, "\n")
     kept = F.filter(lines, lambda line, k: F.coalesce(F.array_contains("keep", k), F.lit(False)) | ~line.rlike(WORD))

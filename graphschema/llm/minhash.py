@@ -157,3 +157,15 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = 5, simila
     out = every.select("doc_id", "n_shingles").join(parts.withColumnRenamed("id", "doc_id"), "doc_id", "left")
     component = F.coalesce("component_id", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, words: int = 5, similar: tuple[int, int] = (80, 100)) -> DataFrame:
+    """One document of each group of near duplicates, the one with the smallest doc_id, with all columns; repeated rows become one."""
+    found = near_duplicates(spark, docs, words, similar)
+    kept = materialise(spark, found.where("kept").groupBy(F.col("doc_id").alias("k_id")).agg(F.count("*").alias("k_rows")), "kept")
+    out = docs.join(kept, F.col("doc_id").eqNullSafe(F.col("k_id"))).drop("k_id")
+    if kept.where("k_rows > 1").limit(1).count():
+        once = out.where("k_rows = 1")
+        several = out.where("k_rows > 1").withColumn("_h", F.xxhash64("text")).dropDuplicates(["doc_id", "_h"]).drop("_h")
+        out = once.unionByName(several)
+    return out.select(*[F.col(c) for c in docs.columns])

@@ -132,6 +132,31 @@ def mix_report(mix: DataFrame) -> DataFrame:
     return mix.groupBy(*one).agg(F.coalesce(F.sum(F.col("word_to") - F.col("word_from")), F.lit(0)).alias("taken")).drop("_group", "_row")
 
 
+def mixed_documents(spark: SparkSession, docs: DataFrame, weights: tuple[int, ...] = (3, 1, 2), share: float = 1.5, ceiling: float = 2.0, seed: str = "mix") -> DataFrame:
+    """The mix as documents, with all columns of docs: a row for each time the mix takes a document.
+
+    A document that a source's quota cuts keeps its first words only (joined by single spaces; one document a source and epoch). Rows with equal
+    doc_id, source and size stand for each other.
+    """
+    mix = mix_documents(spark, docs, weights, share, ceiling, seed).where("block is not null")
+    one = mix.groupBy("doc_id", "source", "size", "_group", "_row", "epoch").agg(F.sum(F.col("word_to") - F.col("word_from")).alias("words"))
+    # Repeated rows are told apart by a number on both sides.
+    same = Window.partitionBy("t_id", "t_source", "t_size")
+    wanted = one.groupBy(F.col("doc_id").alias("t_id"), F.col("source").alias("t_source"), F.col("size").alias("t_size"), "_group", "_row").agg(F.collect_list("words").alias("times"))
+    wanted = materialise(spark, wanted.withColumn("t_no", F.row_number().over(same.orderBy("_group", "_row"))).drop("_group", "_row"), "mix")
+    size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint")
+    rows = docs.withColumn("_id", F.col("doc_id").cast("bigint")).withColumn("_source", F.col("source").cast("string")).withColumn("_size", size)
+    if wanted.where("t_no > 1").limit(1).count():
+        rows = rows.withColumn("_no", F.row_number().over(Window.partitionBy("_id", "_source", "_size").orderBy(F.xxhash64("text"))))
+    else:
+        rows = rows.withColumn("_no", F.lit(1))
+    hit = F.col("_id").eqNullSafe(F.col("t_id")) & F.col("_source").eqNullSafe(F.col("t_source")) & (F.col("_size") == F.col("t_size")) & (F.col("_no") == F.col("t_no"))
+    taken = rows.join(wanted, hit).withColumn("_words", F.explode("times"))
+    cut = F.array_join(F.slice(F.regexp_extract_all("text", F.lit(f"({WORD})"), 1), F.lit(1), F.col("_words").cast("int")), " ")
+    text = F.when(F.col("_words") == F.col("_size"), F.col("text")).otherwise(cut)
+    return taken.withColumn("text", text).select(*[F.col(c) for c in docs.columns])
+
+
 #: DuckDB: the same targets, order and spans; the tree only decides which shard a block goes to.
 ORACLE_SQL = r"""
 WITH s AS (

@@ -309,3 +309,20 @@ def toxicity(spark: SparkSession, docs: DataFrame, labels: DataFrame, threshold:
     lexicon, _ = train(spark, docs, labels, max_rows)
     held = F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(4)) == 2, F.lit(False))
     return score(docs, lexicon).select("doc_id", held.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, labels: DataFrame, threshold: float = 0.3, max_rows: int = 24_000) -> DataFrame:
+    """The rows of docs, with all their columns, whose score is below the threshold; no row moves between tasks."""
+    lexicon, _ = train(spark, docs, labels, max_rows)
+    at = docs.columns.index("text")
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            total = np.full(batch.num_rows, lexicon.bias)
+            column = batch.column(at).cast(pa.string())
+            for a, b in slices(column):
+                doc, entry = lexicon.hits(column[a:b])
+                total[a:b] += np.bincount(doc, lexicon.weights[entry], b - a)
+            yield batch.filter(pa.array(1 / (1 + np.exp(-np.clip(total, -40, 40))) < threshold))
+
+    return docs.mapInArrow(keep, docs.schema)
