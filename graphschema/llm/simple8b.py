@@ -40,13 +40,18 @@ def pack(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     room = np.minimum(n, (at // BLOCK + 1) * BLOCK).astype(np.int32) - at
     selector = np.full(n, 15, np.uint8)
     selector[ids >= np.uint64(1 << 60)] = 1
-    for s in (14, 13, 12, 11, 10, 9, 8, 7, 6, 5, 4, 3, 2, 0):  # ever more ids to a word: the last that fits stays
+    order = (14, 13, 12, 11, 10, 9, 8, 7, 6, 5, 4, 3, 2, 0)  # ever more ids to a word: the last that fits stays
+    for s, narrower in zip(order, (*order[1:], 0)):
         wide = ids >= np.uint64(1 << int(BITS[s])) if s else ids > 0
-        if wide.all():
-            continue
         stop = np.where(wide, at, np.int32(n))
-        stop = np.minimum.accumulate(stop[::-1])[::-1] - at
-        selector[(stop >= COUNTS[s]) & (room >= COUNTS[s])] = s
+        np.minimum.accumulate(stop[::-1], out=stop[::-1])
+        stop -= at
+        longest = int(stop.max())
+        if longest >= COUNTS[s]:
+            np.minimum(stop, room, out=stop)
+            selector[stop >= COUNTS[s]] = s
+        if longest < COUNTS[narrower] and s:  # runs of still smaller ids are no longer
+            break
     step = COUNTS[selector].astype(np.int32)
     starts = np.zeros(n, bool)
     lane = np.arange(0, n, BLOCK, dtype=np.int32)
