@@ -23,6 +23,7 @@ from .words import Words, mix, runs, slices, words_of
 SKETCH = 64
 KEYS = 24  # positions of the sketch that name lists
 RUNS = 6
+BROADCAST_IDS = 1_000_000
 
 
 def shingle_sets(words: Words, n: int) -> Iterator[np.ndarray]:
@@ -142,6 +143,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = 5, simila
     sketches = materialise(spark, sketches, "reps")
     pairs = materialise(spark, estimated(candidate_pairs(spark, sketches, similar), sketches, least), "pairs")
     ends = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
+    ends = materialise(spark, ends, "ends")
+    if ends.count() <= BROADCAST_IDS:  # else both sides are dealt by doc_id
+        ends = F.broadcast(ends)
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).join(ends, "doc_id", "left_semi").dropDuplicates(["doc_id"])
     texts = materialise(spark, texts, "texts")
     # First each document with its likeliest partner; then only pairs that these links leave in different components.
