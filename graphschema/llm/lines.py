@@ -1,26 +1,27 @@
 """Near-duplicate lines by an exact set-similarity join with prefix, positional and length filters; DataFrame functions only.
 
-A line is the set of its words. Words are ordered by rarity: the class of their count (over the distinct lines of all documents, in a table of BUCKETS
-hashed counters) and then their hash. With similarity t, lines that match share one of their first |x| - ceil(t |x|) + 1 words in this
-order. Equal sets are one class before any pair is made; a class's earliest place stands for it.
+A line is the set of its words, unchanged. Words are ordered by rarity: the class of their count over all documents, in a table of BUCKETS hashed
+counters, and then their hash. With similarity t, lines that match share one of their first |x| - ceil(t |x|) + 1 words in this order, so
+only these prefixes move and meet. Equal sets are one class before any pair is made; a class's earliest place stands for it. What moves is narrow: hashes,
+sizes and places; the text of a line moves only if it is in a pair that passes the filters.
 """
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import WORD, materialise
 
-BUCKETS = 1 << 15
+BUCKETS = 1 << 17
 NO_ID = -(1 << 63)
+SPACE = r"[\x20\x09-\x0D]+"
+BROADCAST_PLACES = 300_000
 
 
 def line_words(line: Column) -> Column:
-    """A-Z lower-cased words of a line, repeats included; none for a line without words."""
-    return F.filter(F.split(F.translate(line, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), r"[\x20\x09-\x0D]+"), lambda w: w != "")
+    """Words of a line, repeats included; a line without words gives one empty string."""
+    return F.split(F.btrim(line, F.lit(" \t\x0b\x0c\r\n")), SPACE)
 
 
 def split_lines(docs: DataFrame) -> DataFrame:
@@ -30,27 +31,26 @@ def split_lines(docs: DataFrame) -> DataFrame:
     return rows.select("pos", "h", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
 
 
-def rarity(words: DataFrame) -> Column:
-    """A function of a word's hash that orders words, rarest first; words: a column w of hashes over all documents.
-
-    BUCKETS counts reach the driver: a table of fixed size. It goes into the plan as one byte a bucket: five classes to a doubling.
-    """
-    counts = {r.b: r.n for r in words.groupBy(F.pmod("w", F.lit(BUCKETS)).alias("b")).agg(F.count("*").alias("n")).collect()}
-    table = bytes(min(255, int(5 * math.log2(counts.get(b, 0) + 1))) for b in range(BUCKETS))
-    return F.lit(table)
+def rarity(docs: DataFrame) -> Column:
+    """The table of counts as a constant of one byte a bucket: five classes to a doubling, at most 127. BUCKETS rows reach the driver."""
+    words = docs.where("text is not null").select(F.explode(line_words(F.col("text").cast("string"))).alias("w"))
+    counts = words.groupBy(F.pmod(F.xxhash64("w"), F.lit(BUCKETS)).cast("int").alias("b")).agg(F.count("*").alias("n"))
+    kind = F.least(F.lit(127), F.floor(3 * F.log2(F.col("n") + 1))).cast("int")
+    table = bytearray(BUCKETS)
+    for r in counts.groupBy(F.floor(F.col("b") / 1024).alias("g")).agg(F.collect_list(F.struct("b", kind.alias("k"))).alias("own")).toLocalIterator():
+        for b, k in r.own:
+            table[b] = k
+    return F.lit(bytes(table))
 
 
 def ordered(words: Column, table: Column) -> Column:
-    """Distinct words as ascending numbers: class of count (rarest first) in the high byte, then 56 bits of the hash."""
+    """Distinct words as ascending numbers: class of count (rarest first) in the high byte, then 55 bits of the hash."""
 
-    def number(w: Column) -> Column:
-        h = F.xxhash64(w)
-        at = (F.pmod(h, F.lit(BUCKETS)) + 1).cast("int")
-        # conv of the hex digits of one byte of the table
-        kind = F.conv(F.hex(F.substring(table, at, F.lit(1))), 16, 10).cast("bigint")
-        return F.shiftleft(kind, 55).bitwiseOR(F.shiftrightunsigned(h, 9))
+    def number(h: Column) -> Column:
+        kind = F.ascii(F.substring(table, (F.pmod(h, F.lit(BUCKETS)) + 1).cast("int"), F.lit(1)).cast("string"))
+        return F.shiftleft(kind.cast("bigint"), 55).bitwiseOR(F.shiftrightunsigned(h, 9))
 
-    return F.sort_array(F.array_distinct(F.transform(words, number)))
+    return F.sort_array(F.array_distinct(F.transform(F.transform(words, lambda w: F.xxhash64(w)), number)))
 
 
 def needed(size: Column, similar: tuple[int, int]) -> Column:
@@ -58,33 +58,41 @@ def needed(size: Column, similar: tuple[int, int]) -> Column:
     return F.ceil(size * similar[0] / F.lit(float(similar[1])) - 1e-9).cast("int")
 
 
-def line_classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
-    """words (ordered distinct numbers), size, and the earliest place (pos, h, line_no) of each distinct set of words."""
-    lines = split_lines(docs).select("pos", "h", "line_no", line_words(F.col("line")).alias("w"))
-    table = rarity(split_lines(docs).select(F.explode(F.split(F.translate("line", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), r"[\x20\x09-\x0D]+")).alias("x")).select(F.xxhash64("x").alias("w")))
-    sets = lines.select("pos", "h", "line_no", ordered(F.col("w"), table).alias("words")).where(F.size("words") > 0)
-    keyed = sets.select(F.xxhash64("words").alias("k1"), F.xxhash64(F.lit(7), F.reverse("words")).alias("k2"), F.struct("pos", "h", "line_no", "words").alias("at"))
-    return keyed.groupBy("k1", "k2").agg(F.min("at").alias("at")).select("k1", "k2", "at.*", F.size("at.words").alias("size"))
+def line_classes(spark: SparkSession, docs: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """k1, k2 (128 bits that name a set of words), its earliest place (pos, h, line_no), size and prefix."""
+    lines = split_lines(docs).where(F.col("line").rlike(WORD)).select("pos", "h", "line_no", ordered(line_words(F.col("line")), rarity(docs)).alias("words"))
+    size = F.size("words")
+    keyed = lines.select(F.xxhash64("words").alias("k1"), F.xxhash64(F.lit(7), F.reverse("words")).alias("k2"), "pos", "h", "line_no", size.alias("size"), F.slice("words", 1, size - needed(size, similar) + 1).alias("prefix"))
+    return keyed.groupBy("k1", "k2").agg(F.min(F.struct("pos", "h", "line_no", "size", "prefix")).alias("at")).select("k1", "k2", "at.*")
 
 
-def matched_classes(spark: SparkSession, classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
-    """pos, h, line_no of classes whose set has Jaccard similarity of similar or more with that of an earlier class."""
-    prefix = F.slice("words", 1, F.col("size") - needed(F.col("size"), similar) + 1)
-    entry = classes.select("k1", "size", F.posexplode(prefix).alias("at", "w"))
-    entry = entry.select("w", "k1", F.shiftleft(F.col("size").cast("bigint"), 32).bitwiseOR(F.col("at")).alias("sa"))  # narrow: this is what moves
-    other = entry.select("w", F.col("k1").alias("k1_b"), F.col("sa").alias("sa_b"))
-    xs, xa, ys, ya = (f(F.col(c)) for c in ("sa", "sa_b") for f in (lambda v: F.shiftright(v, 32), lambda v: v.bitwiseAND(0xFFFFFFFF)))
+def candidate_pairs(classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """k1, k1_b of classes that share a prefix word and pass the length and positional filters."""
+    entry = classes.select("k1", "size", F.posexplode("prefix").alias("at", "w"))
+    entry = entry.select("w", "k1", F.shiftleft(F.col("size").cast("bigint"), 32).bitwiseOR(F.col("at")).alias("sa"))
+    x, y = entry.alias("x"), entry.alias("y")  # equal plans: both sides read one exchange
+    xs, xa, ys, ya = (f(F.col(c)) for c in ("x.sa", "y.sa") for f in (lambda v: F.shiftright(v, 32), lambda v: v.bitwiseAND(0xFFFFFFFF)))
     # J >= t needs an overlap of ceil(t / (1 + t) * (|x| + |y|)); from the first shared word on no more than the shorter rest can be shared.
     overlap = F.ceil((xs + ys) * float(similar[0]) / float(similar[0] + similar[1]) - 1e-9)
     fits = (F.least(xs, ys) * similar[1] >= F.greatest(xs, ys) * similar[0]) & (F.least(xs - xa, ys - ya) >= overlap)
-    # distinct: a pair may share several words of its prefixes
-    pairs = entry.join(other, "w").where((F.col("k1") < F.col("k1_b")) & fits).select("k1", "k1_b").distinct()
+    met = x.join(y, (F.col("x.w") == F.col("y.w")) & (F.col("x.k1") < F.col("y.k1")) & fits)
+    return met.select(F.col("x.k1").alias("k1"), F.col("y.k1").alias("k1_b")).distinct()  # a pair may share several prefix words
+
+
+def matched_classes(spark: SparkSession, docs: DataFrame, classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """pos, h, line_no of classes whose set has Jaccard similarity of similar or more with that of an earlier class."""
+    pairs = materialise(spark, candidate_pairs(classes, similar), "line-pairs")
+    ends = pairs.select("k1").unionByName(pairs.select(F.col("k1_b").alias("k1"))).distinct()
+    places = materialise(spark, classes.select("k1", F.col("pos").alias("p_pos"), F.col("h").alias("p_h"), F.col("line_no").alias("p_no")).join(ends, "k1", "left_semi"), "places")
+    asked = F.broadcast(places) if places.count() <= BROADCAST_PLACES else places  # else both sides are dealt by place
+    found = split_lines(docs).join(asked, (F.col("pos") == F.col("p_pos")) & (F.col("h") == F.col("p_h")) & (F.col("line_no") == F.col("p_no")))
+    lines = materialise(spark, found.select("k1", "pos", "h", "line_no", "line"), "lines")
     place = F.struct("pos", "h", "line_no")
-    first = classes.select("k1", place.alias("x"), F.col("words").alias("xw"))
-    second = classes.select(F.col("k1").alias("k1_b"), place.alias("y"), F.col("words").alias("yw"))
-    joined = pairs.join(first, "k1").join(second, "k1_b")
+    first = lines.select("k1", place.alias("x"), F.col("line").alias("xl"))
+    second = lines.select(F.col("k1").alias("k1_b"), place.alias("y"), F.col("line").alias("yl"))
+    both = pairs.join(first, "k1").join(second, "k1_b").select("x", "y", F.array_distinct(line_words(F.col("xl"))).alias("xw"), F.array_distinct(line_words(F.col("yl"))).alias("yw"))
     same = F.size(F.array_intersect("xw", "yw"))
-    hits = joined.where(same * similar[1] >= (F.size("xw") + F.size("yw") - same) * similar[0])
+    hits = both.where(same * similar[1] >= (F.size("xw") + F.size("yw") - same) * similar[0])
     return hits.select(F.greatest("x", "y").alias("y")).select("y.*").distinct()
 
 
@@ -95,8 +103,8 @@ def dedup_lines(spark: SparkSession, docs: DataFrame, similar: tuple[int, int] =
     similarity of similar or more, kept or not. Lines without words stay. Rows equal in doc_id and text count as one
     document. A null text has no lines and stays null; an empty text is one line without words.
     """
-    classes = materialise(spark, line_classes(spark, docs), "lines")
-    gone = matched_classes(spark, classes, similar)
+    classes = materialise(spark, line_classes(spark, docs, similar), "classes")
+    gone = matched_classes(spark, docs, classes, similar)
     first = classes.select("pos", "h", "line_no").join(gone, ["pos", "h", "line_no"], "left_anti")
     keep = first.groupBy(F.col("pos").alias("k_pos"), F.col("h").alias("k_h")).agg(F.collect_list("line_no").alias("keep"))  # of one text
     keep = materialise(spark, keep, "keep")
