@@ -15,7 +15,7 @@ import numpy as np
 
 #: Characters handled at once, and pieces and their longest length kept between batches: bounds of a worker's memory.
 CHARS_AT_ONCE = 1_500_000
-PIECES_KEPT = 500_000
+PIECES_KEPT = 200_000
 PIECES_AT_ONCE = 5_000
 LONGEST_KEPT = 48
 
@@ -83,7 +83,7 @@ class PieceEncoder:
         for piece in new:
             if len(piece) > LONGEST_KEPT:
                 del self.inner[piece]
-        self.recent = [*self.recent[-3:], wanted]
+        self.recent = [*self.recent[-1:], wanted]
         if len(self.inner) > PIECES_KEPT:  # those of the last batches stay
             self.inner = {x: self.inner[x] for x in set().union(*self.recent) if x in self.inner}
 
