@@ -6,12 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import graph_queries
+from . import graph_queries, relational
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(graph_queries.QUERIES)
+    return graph_queries.QUERIES | relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(graph_queries.ORACLE)
+    return graph_queries.ORACLE | relational.ORACLE

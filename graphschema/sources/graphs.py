@@ -193,6 +193,7 @@ def everything() -> GraphMapping:
     )
 
 
+GRAPHS_IN_ORDER = ("g1", "g2", "g3", "g4")
 MAPPINGS = {"g1": commerce, "g2": content, "g3": activity, "g4": everything}
 
 
