@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from .common import WORD, materialise
 
-BUCKETS = 1 << 17
+BUCKETS = 1 << 20
 NO_ID = -(1 << 63)
 SPACE = r"[\x20\x09-\x0D]+"
 BROADCAST_PLACES = 300_000
@@ -32,15 +32,15 @@ def split_lines(docs: DataFrame) -> DataFrame:
 
 
 def rarity(docs: DataFrame) -> Column:
-    """The table of counts as a constant of one byte a bucket: five classes to a doubling, at most 127. BUCKETS rows reach the driver."""
+    """The table of counts as a constant of one byte a bucket: three classes to a doubling, at most 127. BUCKETS bytes reach the driver, whatever the corpus."""
     words = docs.where("text is not null").select(F.explode(line_words(F.col("text").cast("string"))).alias("w"))
-    counts = words.groupBy(F.pmod(F.xxhash64("w"), F.lit(BUCKETS)).cast("int").alias("b")).agg(F.count("*").alias("n"))
-    kind = F.least(F.lit(127), F.floor(3 * F.log2(F.col("n") + 1))).cast("int")
-    table = bytearray(BUCKETS)
-    for r in counts.groupBy(F.floor(F.col("b") / 1024).alias("g")).agg(F.collect_list(F.struct("b", kind.alias("k"))).alias("own")).toLocalIterator():
-        for b, k in r.own:
-            table[b] = k
-    return F.lit(bytes(table))
+    counts = words.groupBy(F.pmod(F.xxhash64("w"), F.lit(BUCKETS)).alias("b")).agg(F.count("*").alias("n"))
+    kind = F.least(F.lit(127), F.floor(3 * F.log2(F.coalesce("n", F.lit(0)) + 1))).cast("int")
+    every = docs.sparkSession.range(BUCKETS).join(counts, F.col("id") == F.col("b"), "left").select("id", kind.alias("k"))
+    runs = every.groupBy(F.floor(F.col("id") / 4096).alias("g")).agg(F.sort_array(F.collect_list(F.struct("id", "k"))).alias("own"))
+    runs = runs.select("g", F.array_join(F.transform("own", lambda x: F.lpad(F.hex(x["k"]), 2, "0")), "").alias("digits"))
+    table = bytes.fromhex("".join(r.digits for r in sorted(runs.collect())))
+    return F.lit(table)
 
 
 def ordered(words: Column, table: Column) -> Column:
