@@ -15,7 +15,7 @@ import numpy as np
 
 #: Characters handled at once, and pieces and their longest length kept between batches: bounds of a worker's memory.
 CHARS_AT_ONCE = 1_500_000
-PIECES_KEPT = 200_000
+PIECES_KEPT = 400_000
 PIECES_AT_ONCE = 5_000
 LONGEST_KEPT = 48
 
@@ -33,7 +33,7 @@ class PieceEncoder:
 
         self.library = Tokenizer.from_file(path)
         self.inner: dict[str, bytes] = {}
-        self.recent: list[set[str]] = []
+        self.again: set[str] = set()
         names = [self.library.id_to_token(i) for i in range(self.library.get_vocab_size())]
         self.bytes_of = np.array([len(x or "") for x in names], np.int64)  # a byte-level token has a character for each byte
 
@@ -70,22 +70,24 @@ class PieceEncoder:
         split = [x.split(" ") for x in texts]
         wanted = set().union(*split)
         # A space beside white space is no place to cut; kept pieces have none at their ends, so only new ones are looked at.
-        new = [x for x in wanted if x not in self.inner]
+        new = list(wanted.difference(self.inner))  # a dict: looked up, not walked
         if "" in wanted or _odd_end.search(" ".join(new)):
             split = [_inner_space.split(x) for x in texts]
             wanted = set().union(*(x[1:] for x in split))
-            new = [x for x in wanted if x not in self.inner]
+            new = list(wanted.difference(self.inner))
         heads = self._by_library([x[0] for x in split])
+        self.again.update(wanted.difference(new))
         self.inner.update(zip(new, self._inner_ids([" " + x for x in new])))
-        here = {x: self.inner[x] for x in wanted}  # smaller, so quicker to look up in
+        ids = self.inner.__getitem__
         for head, pieces in zip(heads, split):
-            yield head + b"".join(map(here.__getitem__, pieces[1:]))
+            yield head + b"".join(map(ids, pieces[1:]))
         for piece in new:
             if len(piece) > LONGEST_KEPT:
                 del self.inner[piece]
-        self.recent = [*self.recent[-1:], wanted]
-        if len(self.inner) > PIECES_KEPT:  # those of the last batches stay
-            self.inner = {x: self.inner[x] for x in set().union(*self.recent) if x in self.inner}
+        if len(self.inner) > PIECES_KEPT:  # those met more than once stay, or of the last batch if they are too many
+            stay = self.again if len(self.again) < PIECES_KEPT // 2 else wanted
+            self.inner = {x: self.inner[x] for x in stay if x in self.inner}
+            self.again = set()
 
 
 def encoder(path: str) -> PieceEncoder:
