@@ -32,18 +32,24 @@ BITS = np.array([0, 64, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60], np.int6
 
 def pack(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Words of the ids (any unsigned 64-bit values) and the first word of each block, with the number of words last."""
-    ids = np.ascontiguousarray(ids, np.uint64)
     n = len(ids)
     if not n:
         return np.zeros(0, np.uint64), np.zeros(1, np.int64)
+    top = int(ids.max())
+    small = ids.astype(np.uint32) if top < 1 << 32 else ids  # narrow comparisons
+    ids = np.ascontiguousarray(ids, np.uint64)
     at = np.arange(n, dtype=np.int32)
     room = np.minimum(n, (at // BLOCK + 1) * BLOCK).astype(np.int32) - at
     selector = np.full(n, 15, np.uint8)
-    selector[ids >= np.uint64(1 << 60)] = 1
+    if top >= 1 << 60:
+        selector[ids >= np.uint64(1 << 60)] = 1
     order = (14, 13, 12, 11, 10, 9, 8, 7, 6, 5, 4, 3, 2, 0)  # ever more ids to a word: the last that fits stays
     for s, narrower in zip(order, (*order[1:], 0)):
-        wide = ids >= np.uint64(1 << int(BITS[s])) if s else ids > 0
-        stop = np.where(wide, at, np.int32(n))
+        bound = 1 << int(BITS[s])
+        if top < bound:  # all are that small
+            selector[room >= COUNTS[s]] = s
+            continue
+        stop = np.where(small < small.dtype.type(bound), np.int32(n), at)
         np.minimum.accumulate(stop[::-1], out=stop[::-1])
         stop -= at
         longest = int(stop.max())
