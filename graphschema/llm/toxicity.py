@@ -161,8 +161,7 @@ class LabelModel:
         one, none = np.log(self.rates), np.log1p(-self.rates)
         out = np.log(self.prior) - np.log1p(-self.prior) + x @ (one[1] - one[0]) + (1 - x) @ (none[1] - none[0])
         for i, j, joint in self.edges:
-            alone = np.stack([np.outer([1 - self.rates[c, i], self.rates[c, i]], [1 - self.rates[c, j], self.rates[c, j]]) for c in (0, 1)])
-            lift = np.log(joint / alone)
+            lift = np.log(joint / (joint.sum(2)[:, :, None] * joint.sum(1)[:, None, :]))
             out += (lift[1] - lift[0])[votes[:, i].astype(int), votes[:, j].astype(int)]
         return out
 
@@ -170,59 +169,59 @@ class LabelModel:
         return self.prior * self.rates[1] + (1 - self.prior) * (1 - self.rates[0])
 
 
-def fit_label_model(votes: np.ndarray, weight: np.ndarray, known: np.ndarray, known_y: np.ndarray, known_weight: float = 1.0, rounds: int = 100, information: float = 0.002) -> LabelModel:
-    """EM on weighted vote patterns; labelled patterns start it and keep their class. Then the forest, then EM with it."""
-    n_voters = votes.shape[1]
-    x = np.concatenate([votes, known]).astype(float)
-    w = np.concatenate([weight.astype(float), np.full(len(known), known_weight)])
+def fit_label_model(votes: np.ndarray, weight: np.ndarray, known: np.ndarray, known_y: np.ndarray, known_share: float = 0.2, rounds: int = 100, information: float = 0.002) -> LabelModel:
+    """EM on weighted vote patterns. Labelled patterns keep their class, hold known_share of all weight at least, and give the start.
+
+    The forest comes first, from the starting classes: without it EM takes two voters that err together for one good voter twice. Rates and
+    joint rates are then fitted together.
+    """
+    x = np.concatenate([votes, known]).astype(np.int64)
+    each = max(1.0, known_share * float(weight.sum()) / max(1, len(known)))
+    w = np.concatenate([weight.astype(float), np.full(len(known), each)])
     fixed = np.concatenate([np.full(len(votes), np.nan), known_y.astype(float)])
     is_fixed = ~np.isnan(fixed)
 
-    def rates_of(r: np.ndarray) -> tuple[float, np.ndarray]:
+    def joint_of(i: int, j: int, r: np.ndarray) -> np.ndarray:
+        return np.stack([np.bincount(2 * x[:, i] + x[:, j], w * share, 4).reshape(2, 2) + 0.05 for share in (1 - r, r)])
+
+    def fitted(r: np.ndarray, edges: list[tuple[int, int]]) -> LabelModel:
         q = np.stack([w * (1 - r), w * r])
-        return float(np.clip((q[1].sum() + 1) / (w.sum() + 2), 1e-4, 0.9)), np.clip((q @ x + 0.05) / (q.sum(1, keepdims=True) + 1), 1e-5, 1 - 1e-5)
+        rates = np.clip((q @ x + 0.05) / (q.sum(1, keepdims=True) + 1), 1e-5, 1 - 1e-5)
+        prior = float(np.clip((q[1].sum() + 1) / (w.sum() + 2), 1e-4, 0.9))
+        joints = [(i, j, (lambda t: t / t.sum((1, 2), keepdims=True))(joint_of(i, j, r))) for i, j in edges]
+        return LabelModel(prior, rates, joints)
+
+    def expected(model: LabelModel) -> np.ndarray:
+        return np.where(is_fixed, np.nan_to_num(fixed), 1 / (1 + np.exp(-np.clip(model.log_odds(x), -50, 50))))
 
-    start = is_fixed.any() and known_y.any()
-    guess = np.where(is_fixed, np.nan_to_num(fixed), 0.0)
-    if start:
+    if known_y.any() and not known_y.all():
         q = np.stack([1 - known_y, known_y]).astype(float)
-        model = LabelModel(float(np.clip(known_y.mean(), 0.01, 0.5)), np.clip((q @ known.astype(float) + 0.05) / (q.sum(1, keepdims=True) + 1), 1e-5, 1 - 1e-5), [])
+        rates = np.clip((q @ known.astype(float) + 0.5) / (q.sum(1, keepdims=True) + 1), 1e-3, 1 - 1e-3)
+        guess = expected(LabelModel(float(np.clip(known_y.mean(), 0.01, 0.5)), rates, []))
     else:
-        guess = np.clip(x[:, :LEXICONS].mean(1), 0.02, 0.98)
-        model = LabelModel(*rates_of(guess), [])
-    for with_edges in (False, True):
-        if with_edges:
-            info = np.zeros((n_voters, n_voters))
-            joints: dict[tuple[int, int], np.ndarray] = {}
-            for i in range(n_voters):
-                for j in range(i + 1, n_voters):
-                    joint = np.zeros((2, 2, 2))
-                    for c, share in ((0, 1 - guess), (1, guess)):
-                        joint[c] = np.bincount((2 * x[:, i] + x[:, j]).astype(int), w * share, 4).reshape(2, 2) + 0.05
-                    mass = joint.sum((1, 2)) / joint.sum()
-                    joint /= joint.sum((1, 2), keepdims=True)
-                    alone = joint.sum(2)[:, :, None] * joint.sum(1)[:, None, :]
-                    info[i, j] = (mass[:, None, None] * joint * np.log(joint / alone)).sum()
-                    joints[i, j] = joint
-            group = list(range(n_voters))
-            edges = []
-            for k in np.argsort(-info, axis=None):  # greedy forest of the strongest dependencies
-                i, j = divmod(int(k), n_voters)
-                if info[i, j] <= information:
-                    break
-                if group[i] != group[j]:
-                    edges.append((i, j))
-                    group = [group[i] if g == group[j] else g for g in group]
-            if not edges:
-                break
-            model = LabelModel(model.prior, model.rates, [(i, j, joints[i, j]) for i, j in edges])
-        for _ in range(rounds):
-            guess = np.where(is_fixed, np.nan_to_num(fixed), 1 / (1 + np.exp(-np.clip(model.log_odds(x.astype(np.uint8)), -50, 50))))
-            prior, rates = rates_of(guess)
-            done = np.abs(rates - model.rates).max() < 1e-6
-            model = LabelModel(prior, rates, model.edges)
-            if done:
-                break
+        guess = np.where(is_fixed, np.nan_to_num(fixed), np.clip(x[:, :LEXICONS].mean(1), 0.02, 0.98))
+    n_voters, found = x.shape[1], []
+    for i in range(n_voters):
+        for j in range(i + 1, n_voters):
+            joint = joint_of(i, j, guess)
+            mass = joint.sum((1, 2)) / joint.sum()
+            joint /= joint.sum((1, 2), keepdims=True)
+            alone = joint.sum(2)[:, :, None] * joint.sum(1)[:, None, :]
+            found.append(((mass[:, None, None] * joint * np.log(joint / alone)).sum(), i, j))
+    group, edges = list(range(n_voters)), []
+    for strength, i, j in sorted(found, reverse=True):  # greedy forest of the strongest dependencies within a class
+        if strength <= information:
+            break
+        if group[i] != group[j]:
+            edges.append((i, j))
+            group = [group[i] if g == group[j] else g for g in group]
+    model = fitted(guess, edges)
+    for _ in range(rounds):
+        new = fitted(expected(model), edges)
+        done = np.abs(new.rates - model.rates).max() < 1e-6
+        model = new
+        if done:
+            break
     return model
 
 
