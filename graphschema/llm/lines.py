@@ -1,8 +1,8 @@
 """Near-duplicate lines by an exact set-similarity join with prefix, positional and length filters; DataFrame functions only.
 
 A line is the set of its words, unchanged. Words are ordered by rarity: the class of their count over all documents, in a table of BUCKETS hashed
-counters, and then their hash. With similarity t, lines that match share SHARED of their first |x| - ceil(t |x|) + SHARED words in this order (all that are
-needed, if fewer), so only these prefixes move and meet. Equal sets are one class before any pair is made; a class's earliest place stands for it. What moves is narrow: hashes,
+counters, and then their hash. With similarity t, lines that match share one of their first |x| - ceil(t |x|) + 1 words in this order, so
+only these prefixes move and meet, with a 128-bit map of all words that bounds the overlap from above. Equal sets are one class before any pair is made; a class's earliest place stands for it. What moves is narrow: hashes,
 sizes and places; the text of a line moves only if it is in a pair that passes the filters.
 """
 
@@ -14,7 +14,6 @@ from pyspark.sql import functions as F
 from .common import WORD, materialise
 
 BUCKETS = 1 << 20
-SHARED = 3
 NO_ID = -(1 << 63)
 SPACE = r"[\x20\x09-\x0D]+"
 BROADCAST_PLACES = 300_000
@@ -60,26 +59,29 @@ def needed(size: Column, similar: tuple[int, int]) -> Column:
 
 
 def line_classes(spark: SparkSession, docs: DataFrame, similar: tuple[int, int]) -> DataFrame:
-    """k1, k2 (128 bits that name a set of words), its earliest place (pos, h, line_no), size and prefix."""
+    """k1, k2 (128 bits that name a set of words), its earliest place (pos, h, line_no), size, prefix, and two maps of 64 bits with one bit set for each word."""
     lines = split_lines(docs).where(F.col("line").rlike(WORD)).select("pos", "h", "line_no", ordered(line_words(F.col("line")), rarity(docs)).alias("words"))
     size = F.size("words")
-    keyed = lines.select(F.xxhash64("words").alias("k1"), F.xxhash64(F.lit(7), F.reverse("words")).alias("k2"), "pos", "h", "line_no", size.alias("size"), F.slice("words", 1, size - needed(size, similar) + F.least(F.lit(SHARED), needed(size, similar))).alias("prefix"))
-    return keyed.groupBy("k1", "k2").agg(F.min(F.struct("pos", "h", "line_no", "size", "prefix")).alias("at")).select("k1", "k2", "at.*")
+    # A word's seven low bits choose one of two maps and a bit in it.
+    bits = [F.expr(f"aggregate(words, 0L, (out, w) -> if((w & 64) = {half}, out | shiftleft(1L, cast(w & 63 AS int)), out))").alias(name) for half, name in ((0, "map_a"), (64, "map_b"))]
+    keyed = lines.select(F.xxhash64("words").alias("k1"), F.xxhash64(F.lit(7), F.reverse("words")).alias("k2"), "pos", "h", "line_no", size.alias("size"), F.slice("words", 1, size - needed(size, similar) + 1).alias("prefix"), *bits)
+    return keyed.groupBy("k1", "k2").agg(F.min(F.struct("pos", "h", "line_no", "size", "prefix", "map_a", "map_b")).alias("at")).select("k1", "k2", "at.*")
 
 
 def candidate_pairs(classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
     """k1, k1_b of classes that share a prefix word and pass the length and positional filters."""
-    entry = classes.select("k1", "size", F.posexplode("prefix").alias("at", "w"))
-    entry = entry.select("w", "k1", F.shiftleft(F.col("size").cast("bigint"), 32).bitwiseOR(F.col("at")).alias("sa"))
+    entry = classes.select("k1", "size", "map_a", "map_b", F.posexplode("prefix").alias("at", "w"))
+    entry = entry.select("w", "k1", F.shiftleft(F.col("size").cast("bigint"), 32).bitwiseOR(F.col("at")).alias("sa"), "map_a", "map_b")
     x, y = entry.alias("x"), entry.alias("y")  # equal plans: both sides read one exchange
     xs, xa, ys, ya = (f(F.col(c)) for c in ("x.sa", "y.sa") for f in (lambda v: F.shiftright(v, 32), lambda v: v.bitwiseAND(0xFFFFFFFF)))
-    # J >= t needs an overlap of ceil(t / (1 + t) * (|x| + |y|)); at a shared word it is at most the shorter part before and the shorter rest.
+    # J >= t needs an overlap of ceil(t / (1 + t) * (|x| + |y|)). From the first shared word on no more than the shorter rest can be shared; and
+    # every bit that only one map has stands for a word that only one line has.
     overlap = F.ceil((xs + ys) * float(similar[0]) / float(similar[0] + similar[1]) - 1e-9)
-    fits = (F.least(xs, ys) * similar[1] >= F.greatest(xs, ys) * similar[0]) & (F.least(xa, ya) + F.least(xs - xa, ys - ya) >= overlap)
+    fits = (F.least(xs, ys) * similar[1] >= F.greatest(xs, ys) * similar[0]) & (F.least(xs - xa, ys - ya) >= overlap)
+    apart = sum((F.bit_count(F.col(f"x.{m}").bitwiseXOR(F.col(f"y.{m}"))) for m in ("map_a", "map_b")), F.lit(0))
+    fits = fits & (xs + ys - apart >= 2 * overlap)
     met = x.join(y, (F.col("x.w") == F.col("y.w")) & (F.col("x.k1") < F.col("y.k1")) & fits)
-    least = F.least(F.lit(SHARED), needed(F.least(xs, ys), similar))
-    met = met.select(F.col("x.k1").alias("k1"), F.col("y.k1").alias("k1_b"), least.alias("least"))
-    return met.groupBy("k1", "k1_b").agg(F.count("*").alias("n"), F.min("least").alias("least")).where("n >= least").select("k1", "k1_b")
+    return met.select(F.col("x.k1").alias("k1"), F.col("y.k1").alias("k1_b")).distinct()  # a pair may share several prefix words
 
 
 def matched_classes(spark: SparkSession, docs: DataFrame, classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
