@@ -91,7 +91,7 @@ class Root:
 
 def cluster_id(sigs: np.ndarray) -> str:
     """A name by content: a cluster is the set of its signatures, in whatever root it comes up."""
-    return hashlib.sha1(np.sort(sigs).astype("<i8").tobytes()).hexdigest()[:20]
+    return hashlib.sha1(",".join(sorted(str(int(x)) for x in sigs)).encode()).hexdigest()[:20]
 
 
 def split_root(name: str, sig_ids: np.ndarray, labels: list[list[str]], keys: list[list[str]], counts: np.ndarray, options: Options) -> tuple[list[tuple], list[tuple]]:
