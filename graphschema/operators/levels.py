@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.sets import gaussian_log_density
+from ..lineage import cut
 from ..model import DiscoveryResult
 from .mixture import level_em
 from .profile import similarities
@@ -22,32 +23,36 @@ def split_levels(sig: DataFrame, roots: DataFrame, options) -> DiscoveryResult:
     levels: list[DataFrame] = []
     leaves: list[DataFrame] = []
     for depth in range(options.max_depth + 1):
-        active = active.cache()
+        active = cut(active)
         if not active.limit(1).count():
             break
         scored = similarities(active, options.n)  # clusters are told apart by the path in `root`
         span = scored.groupBy("root").agg(F.min("dice").alias("low"), F.max("dice").alias("high"), F.count("*").alias("n_sigs"), F.sum("cnt").alias("total"))
         scored = scored.join(span, "root").withColumn("x", F.when(F.col("high") - F.col("low") > 1e-12, (F.col("dice") - F.col("low")) / (F.col("high") - F.col("low"))))
         can = F.col("x").isNotNull() & (F.col("total") >= options.min_size) & F.lit(depth < options.max_depth)
-        scored = scored.withColumn("can", can).cache()
+        scored = cut(scored.withColumn("can", can))
         fitted = level_em(scored.where("can").select(F.col("root").alias("cluster"), "x", "cnt"), options.max_iter)
         both = scored.where("can").join(fitted, F.col("root") == F.col("cluster"))
         near = F.ln(F.greatest("w1", F.lit(1e-300))) + gaussian_log_density(F.col("x"), F.col("m1"), F.col("v1"))
         far = F.ln(F.greatest(1 - F.col("w1"), F.lit(1e-300))) + gaussian_log_density(F.col("x"), F.col("m2"), F.col("v2"))
         odds = near - far
         first = F.when(F.abs(odds) <= 1e-12, F.col("m1") > F.col("m2")).otherwise(odds > 0)
-        sided = both.withColumn("side", F.when(first, F.lit("a")).otherwise(F.lit("b"))).withColumn("r", F.when(F.col("side") == "a", 1 / (1 + F.exp(-odds))).otherwise(1 / (1 + F.exp(odds)))).cache()
-        two = sided.groupBy("root").agg(F.count_distinct("side").alias("sides")).where("sides = 2").select("root").cache()
+        sided = both.withColumn("side", F.when(first, F.lit("a")).otherwise(F.lit("b"))).withColumn("r", F.when(F.col("side") == "a", 1 / (1 + F.exp(-odds))).otherwise(1 / (1 + F.exp(odds))))
+        sided = cut(sided)
+        two = sided.groupBy("root").agg(F.count_distinct("side").alias("sides")).where("sides = 2").select("root")
+        two = cut(two)
         stuck = scored.join(two, "root", "left_anti")
-        leaves.append(stuck.select("name", "root", "sig_id", "weight", F.col("dice").alias("similarity")))
+        leaves.append(cut(stuck.select("name", "root", "sig_id", "weight", F.col("dice").alias("similarity"))))
         reason = F.when(F.col("done").isNotNull(), F.lit("split")).when(F.col("n_sigs") == 1, F.lit("one signature")).when(F.col("high") - F.col("low") <= 1e-12, F.lit("equal similarities")).when(F.lit(depth >= options.max_depth), F.lit("depth")).when(F.col("total") < options.min_size, F.lit("size")).otherwise(F.lit("one side empty"))
         info = _clusters(active).join(span, "root").join(two.select(F.col("root").alias("done")), F.col("root") == F.col("done"), "left")
-        levels.append(info.withColumn("reason", reason).withColumn("iterations", F.when(F.col("high") - F.col("low") > 1e-12, options.max_iter).otherwise(0)).withColumn("depth", F.lit(depth)).drop("done", "low", "high"))
+        info = info.withColumn("reason", reason).withColumn("iterations", F.when(F.col("high") - F.col("low") > 1e-12, options.max_iter).otherwise(0))
+        levels.append(cut(info.withColumn("depth", F.lit(depth)).drop("done", "low", "high")))
         active = sided.join(two, "root").select("name", F.concat("root", "side").alias("root"), "sig_id", "labels", "keys", "cnt", (F.col("weight") * F.col("r")).alias("weight"))
     every = levels[0]
     for x in levels[1:]:
         every = every.unionByName(x)
-    named = every.withColumn("cluster_id", F.substring(F.sha1(F.concat_ws(",", F.sort_array(F.col("sigs").cast("array<string>"))).cast("binary")), 1, 20)).cache()
+    named = every.withColumn("cluster_id", F.substring(F.sha1(F.concat_ws(",", F.sort_array(F.col("sigs").cast("array<string>"))).cast("binary")), 1, 20))
+    named = cut(named)
     above = named.select(F.col("root").alias("p_path"), F.col("cluster_id").alias("parent_id"))
     up = F.when(F.col("root").endswith("/"), F.lit(None)).otherwise(F.expr("substring(root, 1, length(root) - 1)"))
     empty = F.array().cast("array<double>")

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.sets import gaussian_log_density
+from ..lineage import cut
 
 FLOOR = 1e-6
 
@@ -122,13 +123,12 @@ def level_em(points: DataFrame, rounds: int, floor: float = FLOOR) -> DataFrame:
     """EM with two components for every cluster of a level at once: points cluster, x (in [0, 1]), cnt -> cluster, w1, m1, v1, m2, v2.
 
     Each round is one aggregation by cluster; a task sends one partial row for each cluster, so a cluster that holds most points is
-    spread over all tasks. Lineage is cut every few rounds by a reliable checkpoint if spark.checkpoint.dir is set.
+    spread over all tasks. Lineage is cut every five rounds by a table in the shared folder.
     """
     x, c = F.col("x"), F.col("cnt").cast("double")
     first = points.groupBy("cluster").agg(F.sum(c).alias("n"), F.sum(c * x).alias("sx"), F.sum(c * x * x).alias("sxx"))
     pooled = F.greatest(F.lit(floor), F.col("sxx") / F.col("n") - F.pow(F.col("sx") / F.col("n"), F.lit(2.0)))
     state = first.select("cluster", F.lit(0.5).alias("w1"), F.lit(0.0).alias("m1"), pooled.alias("v1"), F.lit(1.0).alias("m2"), pooled.alias("v2"))
-    safe = points.sparkSession.conf.get("spark.checkpoint.dir", None)
     for t in range(rounds):
         near = F.ln("w1") + gaussian_log_density(x, F.col("m1"), F.col("v1"))
         far = F.ln(1 - F.col("w1")) + gaussian_log_density(x, F.col("m2"), F.col("v2"))
@@ -142,8 +142,7 @@ def level_em(points: DataFrame, rounds: int, floor: float = FLOOR) -> DataFrame:
         spread = lambda k: F.greatest(F.lit(floor), F.col(f"sxx{k}") / F.greatest(F.col(f"n{k}"), F.lit(1e-300)) - mean(k) * mean(k))
         state = part.select("cluster", (F.col("n1") / F.col("n")).alias("w1"), mean("1").alias("m1"), spread("1").alias("v1"), mean("2").alias("m2"), spread("2").alias("v2"))
         if t % 5 == 4:
-            state = state.checkpoint() if safe else state.cache()
-            state.count()
+            state = cut(state)
     return state
 
 
