@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 from collections.abc import Callable
 
 import pandas as pd
@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.sets import dice, gaussian_log_density, jaccard, log_sum_exp, overlap, subset, text
 from ..functions.types import json_type, lub_column
+from ..lineage import shared_folder
 from ..operators import datatypes, edgetypes, profile
 from ..operators.baselines import inference as B
 from ..operators.hierarchy import validate
@@ -37,8 +38,8 @@ def query(sql: str | None = None) -> Callable[[Query], Query]:
     return register
 
 
-def _scratch() -> str:
-    return "file://" + tempfile.mkdtemp(prefix="graphschema-")
+def _scratch(s: SparkSession) -> str:
+    return f"{shared_folder(s)}/files-{uuid.uuid4().hex}"
 
 
 def _events(s: SparkSession, d: str) -> DataFrame:
@@ -55,22 +56,22 @@ def scan_parquet_nodes(s, d):
 
 @query("SELECT event_id, user_id, event_type, props FROM events")
 def scan_json_roundtrip(s, d):
-    return round_trip(_events(s, d).select("event_id", "user_id", "event_type", "props"), "json", _scratch())
+    return round_trip(_events(s, d).select("event_id", "user_id", "event_type", "props"), "json", _scratch(s))
 
 
 @query("SELECT n_nationkey, n_name, n_regionkey FROM nation")
 def scan_csv_roundtrip(s, d):
-    return round_trip(table(s, d, "nation").select("n_nationkey", "n_name", "n_regionkey"), "csv", _scratch())
+    return round_trip(table(s, d, "nation").select("n_nationkey", "n_name", "n_regionkey"), "csv", _scratch(s))
 
 
 @query("SELECT r_regionkey, r_name FROM region")
 def scan_orc_roundtrip(s, d):
-    return round_trip(table(s, d, "region").select("r_regionkey", "r_name"), "orc", _scratch())
+    return round_trip(table(s, d, "region").select("r_regionkey", "r_name"), "orc", _scratch(s))
 
 
 @query(f"WITH {O.histogram('g2')} SELECT lt AS labels, kt AS keys, cnt FROM s")
 def graph_from_json_files(s, d):
-    g, path = graph(s, d, "g2"), _scratch()
+    g, path = graph(s, d, "g2"), _scratch(s)
     props = F.map_from_arrays("keys", F.transform("keys", lambda k: F.lit("x")))
     g.nodes.select(F.col("node_id").alias("id"), "labels", props.alias("properties")).write.json(f"{path}/n")
     g.edges.select(F.col("src").alias("start"), F.col("dst").alias("end"), F.element_at("labels", 1).alias("label")).write.json(f"{path}/e")
@@ -79,12 +80,12 @@ def graph_from_json_files(s, d):
 
 @query(f"WITH {O.histogram('g3')} SELECT lt AS labels, kt AS keys, cnt FROM s")
 def json_dump_roundtrip(s, d):
-    return signatures(B.json_round_trip(s, graph(s, d, "g3"), _scratch())).select(text("labels").alias("labels"), text("keys").alias("keys"), "cnt")
+    return signatures(B.json_round_trip(s, graph(s, d, "g3"), _scratch(s))).select(text("labels").alias("labels"), text("keys").alias("keys"), "cnt")
 
 
 @query(f"WITH {O.nodes('g2')} SELECT node_id FROM n WHERE labels[1] = 'Document'")
 def partitioned_node_store(s, d):
-    path = _scratch()
+    path = _scratch(s)
     nodes = graph(s, d, "g2").nodes.withColumn("first_label", F.coalesce(F.try_element_at("labels", F.lit(1)), F.lit("none")))
     nodes.write.partitionBy("first_label").parquet(path)
     return s.read.parquet(path).where(F.col("first_label") == "Document").select("node_id")
@@ -92,7 +93,7 @@ def partitioned_node_store(s, d):
 
 @query("SELECT o_orderstatus AS status, count(*)::BIGINT AS n FROM orders GROUP BY o_orderstatus")
 def sink_append_overwrite(s, d):
-    path, o = _scratch(), table(s, d, "orders").select("o_orderkey", "o_orderstatus")
+    path, o = _scratch(s), table(s, d, "orders").select("o_orderkey", "o_orderstatus")
     o.where("o_orderstatus = 'F'").write.mode("overwrite").parquet(path)
     o.where("o_orderstatus <> 'F'").write.mode("append").parquet(path)
     return s.read.parquet(path).groupBy(F.col("o_orderstatus").alias("status")).agg(F.count("*").alias("n"))
@@ -572,7 +573,7 @@ def window_session(s, d):
 
 def _stream_folder(s: SparkSession, d: str, late_share: int = 0) -> str:
     """Events as ten files by day blocks; with late_share, one row in that many moves to the last file."""
-    path = _scratch()
+    path = _scratch(s)
     e = _events(s, d)
     day = F.least(F.lit(9), F.floor((F.dayofmonth("ts") - 1) / 3)).cast("int")
     part = F.when(F.col("event_id") % late_share == 0, F.lit(9)).otherwise(day) if late_share else day
@@ -602,7 +603,7 @@ def stream_first_seen(s, d):
     nodes = S.event_nodes(S.event_stream(s, _stream_folder(s, d), 2))
     S.drain(S.first_seen_with_state(nodes), "_stream_first", "append")
     names = S.event_nodes(_events(s, d)).select(F.xxhash64("labels", "keys").alias("sig_id"), text("keys").alias("keys")).distinct()
-    return s.table("_stream_first").join(names, "sig_id").select("root", "keys")
+    return s.table("_stream_first").join(names, "sig_id").select("root", "keys").distinct()
 
 
 @query("SELECT 'event:' || event_id AS node_id FROM events")
