@@ -8,6 +8,8 @@ sizes and places; the text of a line moves only if it is in a pair that passes t
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,6 +19,7 @@ BUCKETS = 1 << 20
 NO_ID = -(1 << 63)
 SPACE = r"[\x20\x09-\x0D]+"
 BROADCAST_PLACES = 300_000
+LONG_LIST = 8
 
 
 def line_words(line: Column) -> Column:
@@ -68,25 +71,54 @@ def line_classes(spark: SparkSession, docs: DataFrame, similar: tuple[int, int])
     return keyed.groupBy("k1", "k2").agg(F.min(F.struct("pos", "h", "line_no", "size", "prefix", "map_a", "map_b")).alias("at")).select("k1", "k2", "at.*")
 
 
-def candidate_pairs(classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
-    """k1, k1_b of classes that share a prefix word and pass the length and positional filters."""
-    entry = classes.select("k1", "size", "map_a", "map_b", F.posexplode("prefix").alias("at", "w"))
-    entry = entry.select("w", "k1", F.shiftleft(F.col("size").cast("bigint"), 32).bitwiseOR(F.col("at")).alias("sa"), "map_a", "map_b")
-    x, y = entry.alias("x"), entry.alias("y")  # equal plans: both sides read one exchange
-    xs, xa, ys, ya = (f(F.col(c)) for c in ("x.sa", "y.sa") for f in (lambda v: F.shiftright(v, 32), lambda v: v.bitwiseAND(0xFFFFFFFF)))
+def _fits(x: list[Column], y: list[Column], similar: tuple[int, int]) -> Column:
+    """Can two lines match that share a word here? x, y: size, place of the word, two maps."""
+    (xs, xa, *xm), (ys, ya, *ym) = x, y
     # J >= t needs an overlap of ceil(t / (1 + t) * (|x| + |y|)). From the first shared word on no more than the shorter rest can be shared; and
     # every bit that only one map has stands for a word that only one line has.
     overlap = F.ceil((xs + ys) * float(similar[0]) / float(similar[0] + similar[1]) - 1e-9)
-    fits = (F.least(xs, ys) * similar[1] >= F.greatest(xs, ys) * similar[0]) & (F.least(xs - xa, ys - ya) >= overlap)
-    apart = sum((F.bit_count(F.col(f"x.{m}").bitwiseXOR(F.col(f"y.{m}"))) for m in ("map_a", "map_b")), F.lit(0))
-    fits = fits & (xs + ys - apart >= 2 * overlap)
-    met = x.join(y, (F.col("x.w") == F.col("y.w")) & (F.col("x.k1") < F.col("y.k1")) & fits)
-    return met.select(F.col("x.k1").alias("k1"), F.col("y.k1").alias("k1_b")).distinct()  # a pair may share several prefix words
+    apart = sum((F.bit_count(a.bitwiseXOR(b)) for a, b in zip(xm, ym)), F.lit(0))
+    return (F.least(xs, ys) * similar[1] >= F.greatest(xs, ys) * similar[0]) & (F.least(xs - xa, ys - ya) >= overlap) & (xs + ys - apart >= 2 * overlap)
 
 
-def matched_classes(spark: SparkSession, docs: DataFrame, classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
-    """pos, h, line_no of classes whose set has Jaccard similarity of similar or more with that of an earlier class."""
-    pairs = materialise(spark, candidate_pairs(classes, similar), "line-pairs")
+def _side(name: str) -> list[Column]:
+    """size, place, maps of an entry: matched << 62 | size << 32 | place is one number."""
+    sa = F.col(f"{name}.sa")
+    return [F.shiftright(sa, 32).bitwiseAND(0x3FFFFFFF), sa.bitwiseAND(0xFFFFFFFF), F.col(f"{name}.map_a"), F.col(f"{name}.map_b")]
+
+
+def _entries(classes: DataFrame) -> DataFrame:
+    rows = classes.select("k1", "pos", "line_no", "size", "matched", "map_a", "map_b", F.posexplode("prefix").alias("at", "w"))
+    sa = F.shiftleft(F.col("matched").cast("bigint"), 62).bitwiseOR(F.shiftleft(F.col("size").cast("bigint"), 32)).bitwiseOR(F.col("at"))
+    return rows.select("w", "k1", "pos", "line_no", sa.alias("sa"), "map_a", "map_b")
+
+
+def _pair(x: str, y: str) -> list[Column]:
+    return [F.least(F.col(f"{x}.k1"), F.col(f"{y}.k1")).alias("k1"), F.greatest(F.col(f"{x}.k1"), F.col(f"{y}.k1")).alias("k1_b")]
+
+
+def centre_pairs(classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """k1, k1_b: every member of a long list of lines of like size with the list's earliest member; as many rows as the lists have members."""
+    ratio = similar[1] / similar[0]
+    entry = _entries(classes).withColumn("kind", F.floor(F.log(F.shiftright("sa", 32).bitwiseAND(0x3FFFFFFF).cast("double")) / math.log(ratio)))
+    first = entry.groupBy("w", "kind").agg(F.count("*").alias("n"), F.min(F.struct("pos", "line_no", "k1", "sa", "map_a", "map_b")).alias("c")).where(F.col("n") > LONG_LIST).select("w", "kind", "c")
+    met = entry.alias("x").join(first.alias("f"), ["w", "kind"]).select(F.struct("x.*").alias("x"), F.col("f.c").alias("c"))
+    return met.where((F.col("x.k1") != F.col("c.k1")) & _fits(_side("x"), _side("c"), similar)).select(*_pair("x", "c")).distinct()
+
+
+def remaining_pairs(classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """k1, k1_b of classes that share a prefix word and pass the filters, where the later one has not been matched yet."""
+    entry = _entries(classes).drop("line_no")
+    x, y = entry.alias("x"), entry.alias("y")  # equal plans: both sides read one exchange
+    done = lambda name: F.shiftright(F.col(f"{name}.sa"), 62) == 1
+    wanted = ~done("y") & F.when(done("x"), F.col("x.pos") <= F.col("y.pos")).otherwise(F.col("x.k1") < F.col("y.k1"))
+    met = x.join(y, (F.col("x.w") == F.col("y.w")) & (F.col("x.k1") != F.col("y.k1")) & wanted & _fits(_side("x"), _side("y"), similar))
+    return met.select(*_pair("x", "y")).distinct()  # a pair may share several prefix words
+
+
+def later_of_matches(spark: SparkSession, docs: DataFrame, classes: DataFrame, pairs: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """pos, h, line_no of the later class of each pair whose sets have Jaccard similarity of similar or more."""
+    pairs = materialise(spark, pairs, "line-pairs")
     ends = pairs.select("k1").unionByName(pairs.select(F.col("k1_b").alias("k1"))).distinct()
     places = materialise(spark, classes.select("k1", F.col("pos").alias("p_pos"), F.col("h").alias("p_h"), F.col("line_no").alias("p_no")).join(ends, "k1", "left_semi"), "places")
     asked = F.broadcast(places) if places.count() <= BROADCAST_PLACES else places  # else both sides are dealt by place
@@ -98,7 +130,20 @@ def matched_classes(spark: SparkSession, docs: DataFrame, classes: DataFrame, si
     both = pairs.join(first, "k1").join(second, "k1_b").select("x", "y", F.array_distinct(line_words(F.col("xl"))).alias("xw"), F.array_distinct(line_words(F.col("yl"))).alias("yw"))
     same = F.size(F.array_intersect("xw", "yw"))
     hits = both.where(same * similar[1] >= (F.size("xw") + F.size("yw") - same) * similar[0])
-    return hits.select(F.greatest("x", "y").alias("y")).select("y.*").distinct()
+    return materialise(spark, hits.select(F.greatest("x", "y").alias("y")).select("y.*").distinct(), "matched")
+
+
+def matched_classes(spark: SparkSession, docs: DataFrame, classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
+    """pos, h, line_no of classes that match an earlier class.
+
+    One match is enough to remove a line. So members of long lists first meet their list's earliest member, which settles groups of near copies with one
+    pair a member; then every line that is still unmatched meets all earlier ones it may match.
+    """
+    new = classes.withColumn("matched", F.lit(0))
+    first = later_of_matches(spark, docs, classes, centre_pairs(new, similar), similar)
+    marked = classes.join(first.withColumn("matched", F.lit(1)), ["pos", "h", "line_no"], "left").withColumn("matched", F.coalesce("matched", F.lit(0)))
+    rest = later_of_matches(spark, docs, classes, remaining_pairs(materialise(spark, marked, "marked"), similar), similar)
+    return first.unionByName(rest).distinct()
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, similar: tuple[int, int] = (80, 100)) -> DataFrame:
