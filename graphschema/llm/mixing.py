@@ -17,6 +17,8 @@ from pyspark.sql import functions as F
 
 from .common import WORD, materialise
 
+BROADCAST_ROWS = 300_000
+
 
 def targets(sizes: dict[str | None, int], weights: tuple[int, ...] = (3, 1, 2), share: float = 1.5, ceiling: float = 2.0) -> dict[str | None, float]:
     """Words wanted of each source: share x all words split by weight (repeating over sources by code point, null last).
@@ -144,9 +146,12 @@ def mixed_documents(spark: SparkSession, docs: DataFrame, weights: tuple[int, ..
     same = Window.partitionBy("t_id", "t_source", "t_size")
     wanted = one.groupBy(F.col("doc_id").alias("t_id"), F.col("source").alias("t_source"), F.col("size").alias("t_size"), "_group", "_row").agg(F.collect_list("words").alias("times"))
     wanted = materialise(spark, wanted.withColumn("t_no", F.row_number().over(same.orderBy("_group", "_row"))).drop("_group", "_row"), "mix")
+    repeated = wanted.where("t_no > 1").limit(1).count()
+    if wanted.count() <= BROADCAST_ROWS:  # else both sides are dealt by their keys
+        wanted = F.broadcast(wanted)
     size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("bigint")
     rows = docs.withColumn("_id", F.col("doc_id").cast("bigint")).withColumn("_source", F.col("source").cast("string")).withColumn("_size", size)
-    if wanted.where("t_no > 1").limit(1).count():
+    if repeated:
         rows = rows.withColumn("_no", F.row_number().over(Window.partitionBy("_id", "_source", "_size").orderBy(F.xxhash64("text"))))
     else:
         rows = rows.withColumn("_no", F.lit(1))
