@@ -9,7 +9,7 @@ import numpy as np
 import pyarrow as pa
 
 #: Bytes of text handled at once, unless one text is longer: bounds the arrays of a worker.
-BYTES_AT_ONCE = 3_000_000
+BYTES_AT_ONCE = 1_000_000
 
 _P = np.uint64(0x9E6C63D0876A9A35)  # odd, so invertible modulo 2**64
 _P_INVERSE = np.uint64(pow(int(_P), -1, 1 << 64))
