@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..lineage import cut
 from ..model import DiscoveryResult, PropertyGraph
 from .signature import with_sig_id
 
@@ -51,8 +52,8 @@ def root_links(result: DiscoveryResult) -> DataFrame:
 
 
 def depth_of(edges: DataFrame) -> DataFrame:
-    """depth: edges on the longest chain, by a recursive query."""
-    edges.select("child", "parent").createOrReplaceTempView("_subtypes")
+    """depth: edges on the longest chain, by a recursive query over a written table: the recursion reads it once a level."""
+    cut(edges.select("child", "parent")).createOrReplaceTempView("_subtypes")
     return edges.sparkSession.sql(
         "WITH RECURSIVE walk(node, d) AS (SELECT DISTINCT parent, 0 FROM _subtypes UNION ALL SELECT s.child, d + 1 FROM walk JOIN _subtypes s ON s.parent = walk.node) SELECT cast(coalesce(max(d), 0) AS bigint) AS depth FROM walk"
     )
@@ -60,7 +61,7 @@ def depth_of(edges: DataFrame) -> DataFrame:
 
 def ancestors(edges: DataFrame) -> DataFrame:
     """type, ancestor: the transitive closure."""
-    edges.select("child", "parent").createOrReplaceTempView("_subtypes")
+    cut(edges.select("child", "parent")).createOrReplaceTempView("_subtypes")
     return edges.sparkSession.sql(
         "WITH RECURSIVE up(node, above) AS (SELECT child, parent FROM _subtypes UNION ALL SELECT up.node, s.parent FROM up JOIN _subtypes s ON s.child = up.above) SELECT DISTINCT node AS type, above AS ancestor FROM up"
     )

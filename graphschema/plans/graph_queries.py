@@ -14,7 +14,7 @@ from ..operators.baselines import density
 from ..operators.baselines import inference as B
 from ..operators.hierarchy import assign, node_types, signature_types, subtype_edges
 from ..operators.mixture import fit_mixture
-from ..operators.signature import root_clusters, signatures
+from ..operators.signature import checked, root_clusters, signatures
 from ..sources.graphs import graph
 from . import oracle as O
 
@@ -49,7 +49,7 @@ def partitions(sig: DataFrame) -> DataFrame:
 def characteristics(spark: SparkSession, folder: str, g: str, by: str) -> DataFrame:
     """Structure that the label-set or key-set baseline finds: edge types have edge keys and key sets, or labels alone."""
     whole = graph(spark, folder, g)
-    sig = signatures(whole)
+    sig = checked(signatures(whole))
     types = B.labelset_types(sig) if by == "labels" else B.keyset_types(sig)
     edges = B.edge_types_by(edgetypes.edge_signatures(whole), sig, by, with_keys=by == "keys")
     return metrics.schema_characteristics(types, B.named(B.inclusions(types, by)), edges)
