@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import WORD, materialise
@@ -98,12 +98,15 @@ def _pair(x: str, y: str) -> list[Column]:
 
 
 def centre_pairs(classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
-    """k1, k1_b: every member of a long list of lines of like size with the list's earliest member; as many rows as the lists have members."""
+    """k1, k1_b: members of a list of lines of like size beyond its first LONG_LIST with the list's earliest one: fewer rows than the lists have members."""
     ratio = similar[1] / similar[0]
     entry = _entries(classes).withColumn("kind", F.floor(F.log(F.shiftright("sa", 32).bitwiseAND(0x3FFFFFFF).cast("double")) / math.log(ratio)))
-    first = entry.groupBy("w", "kind").agg(F.count("*").alias("n"), F.min(F.struct("pos", "line_no", "k1", "sa", "map_a", "map_b")).alias("c")).where(F.col("n") > LONG_LIST).select("w", "kind", "c")
-    met = entry.alias("x").join(first.alias("f"), ["w", "kind"]).select(F.struct("x.*").alias("x"), F.col("f.c").alias("c"))
-    return met.where((F.col("x.k1") != F.col("c.k1")) & _fits(_side("x"), _side("c"), similar)).select(*_pair("x", "c")).distinct()
+    # One exchange and no second copy of the entries: the window streams over each list and remembers its first row.
+    lists = Window.partitionBy("w", "kind").orderBy("pos", "line_no", "k1")
+    head = F.struct("k1", "sa", "map_a", "map_b")
+    ranked = entry.select(head.alias("x"), F.first(head).over(lists.rowsBetween(Window.unboundedPreceding, 0)).alias("c"), F.row_number().over(lists).alias("at"))
+    met = ranked.where((F.col("at") > LONG_LIST) & (F.col("x.k1") != F.col("c.k1")) & _fits(_side("x"), _side("c"), similar))
+    return met.select(*_pair("x", "c")).distinct()
 
 
 def remaining_pairs(classes: DataFrame, similar: tuple[int, int]) -> DataFrame:
