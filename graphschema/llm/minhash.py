@@ -1,10 +1,10 @@
 """Near-duplicate documents by bottom-k sketches of one hash function.
 
-A document is the set of its word shingles' 64-bit hashes; its sketch is the k smallest. Documents that share retained values
-meet in inverted lists. A list longer than `list_limit` is not expanded: its members meet in the lists of runs of two, three ...
-neighbouring retained values instead, which only similar documents share, and a list that is long even for the longest run (a
-large group of near copies) is compared with centres. Pairs pass an estimate on the union of both sketches, then the exact Jaccard
-similarity of the full sets.
+A document is the set of its word shingles' 64-bit hashes; its sketch is the k smallest. Pairs pass an estimate on the union of both
+sketches, then the exact Jaccard similarity of the full sets. Two sketches that pass share so many values that they share one among
+their rarest (a prefix whose length follows from the least estimate), so documents meet in inverted lists of prefix values and no pair
+that passes is left out. Lists of up to `list_limit` members are expanded. Members of longer lists first meet two centres; then members
+that the links found so far leave in different components are compared block by block, until no such pair is left unseen.
 """
 
 from __future__ import annotations
@@ -21,8 +21,8 @@ from .common import connected_components, materialise
 from .words import Words, mix, runs, slices, words_of
 
 SKETCH = 64
-KEYS = 24  # positions of the sketch that name lists
-RUNS = 6
+LEFT, RIGHT = 512, 2048  # members in a block of a long list's smaller components, and in a part of the whole list
+BEST_ROUNDS = 2
 BROADCAST_IDS = 1_000_000
 
 
@@ -68,34 +68,114 @@ def sketch_documents(docs: DataFrame, n: int) -> DataFrame:
     return cols.mapInArrow(sketch, "doc_id bigint, n_shingles bigint, key_a bigint, key_b bigint, sketch array<bigint>")
 
 
-def candidate_pairs(spark: SparkSession, sketches: DataFrame, similar: tuple[int, int], list_limit: int = 12) -> DataFrame:
-    """Pairs (a < b) that share a list; sketches: doc_id, n_shingles, sketch, one row for each distinct set."""
-    heads = sketches.select("doc_id", "n_shingles", F.slice("sketch", 1, KEYS).alias("sketch"))
-    rows = heads.select("*", F.explode(F.sequence(F.lit(0), F.size("sketch") - 1)).alias("at"))
-    found: list[DataFrame] = []
+def prefix_lists(spark: SparkSession, sketches: DataFrame, least: float) -> DataFrame:
+    """key, doc_id, n_shingles, members: the lists that two or more documents share; sketches: doc_id, n_shingles, sketch, one row for each distinct set.
+
+    An estimate of `least` takes a share of `least` of either sketch, so two such sketches meet in what is left of each in the order of
+    (count, value), and one place more. Values of one document only come first and make no list.
+    """
+    values = sketches.select("doc_id", "n_shingles", F.size("sketch").alias("width"), F.explode("sketch").alias("value"))
+    counts = values.groupBy("value").agg(F.count("*").alias("n")).where("n > 1")
+    own = values.join(counts, "value").groupBy("doc_id", "n_shingles", "width").agg(F.sort_array(F.collect_list(F.struct("n", "value"))).alias("v"))
+    free = F.size("v") + 1 - F.ceil(F.col("width") * F.lit(least) - 1e-9).cast("int")
+    prefix = own.withColumn("free", free).where("free > 0").select("doc_id", "n_shingles", F.explode(F.slice("v", 1, F.col("free"))).alias("p"))
+    prefix = materialise(spark, prefix.select(F.col("p.value").alias("key"), "doc_id", "n_shingles"), "prefixes")
+    return materialise(spark, prefix.join(prefix.groupBy("key").agg(F.count("*").alias("members")).where("members > 1"), "key"), "lists")
+
+
+def candidate_pairs(lists: DataFrame, similar: tuple[int, int], list_limit: int) -> DataFrame:
+    """Pairs (a < b): all of the short lists, and each member of the long ones with the first and the last in the order of a hash."""
     close = lambda x, y: F.least(x, y) * similar[1] >= F.greatest(x, y) * similar[0]
-    for length in range(1, RUNS + 1):
-        # The run of `length` retained values from this place on, around the end; short sketches repeat. Lists move without sketches.
-        run = F.transform(F.sequence(F.lit(0), F.lit(length - 1)), lambda k: F.element_at("sketch", (F.pmod(F.col("at") + k, F.size("sketch")) + 1).cast("int")))
-        keyed = rows.select(F.xxhash64(run).alias("key"), "doc_id", F.col("n_shingles").cast("int").alias("n_shingles"), F.col("at").cast("byte").alias("at"))
-        sizes = keyed.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
-        shared = materialise(spark, keyed.join(sizes, "key"), "lists")
-        small = shared.where(F.col("members") <= list_limit).groupBy("key").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n_shingles"))).alias("m"))
-        both = F.explode(F.flatten(F.transform("m", lambda x: F.transform(F.filter("m", lambda y: (y["doc_id"] > x["doc_id"]) & close(x["n_shingles"], y["n_shingles"])), lambda y: F.struct(x["doc_id"].alias("a"), y["doc_id"].alias("b"))))))
-        found.append(small.select(both.alias("p")).select("p.a", "p.b"))
-        long = shared.where(F.col("members") > list_limit)
-        if length < RUNS:
-            if not long.limit(1).count():
-                break
-            rows = long.select("doc_id", "at").join(heads, "doc_id")
-        else:  # long lists of the longest runs: groups of near copies; each member meets two centres of the list
-            by = F.struct(F.xxhash64("key", "doc_id"), "doc_id", "n_shingles")
-            centres = long.groupBy("key").agg(F.min(by).alias("low"), F.max(by).alias("high"))
-            near = long.select("key", "doc_id", "n_shingles").join(centres, "key")
-            for c in ("low", "high"):
-                x, y = F.col("doc_id"), F.col(f"{c}.doc_id")
-                found.append(near.where((x != y) & close(F.col("n_shingles"), F.col(f"{c}.n_shingles"))).select(F.least(x, y).alias("a"), F.greatest(x, y).alias("b")))
-    return reduce(DataFrame.unionByName, found).distinct()
+    small = lists.where(F.col("members") <= list_limit).groupBy("key").agg(F.sort_array(F.collect_list(F.struct("doc_id", "n_shingles"))).alias("m"))
+    both = F.explode(F.flatten(F.transform("m", lambda x: F.transform(F.filter("m", lambda y: (y["doc_id"] > x["doc_id"]) & close(x["n_shingles"], y["n_shingles"])), lambda y: F.struct(x["doc_id"].alias("a"), y["doc_id"].alias("b"))))))
+    found = small.select(both.alias("p")).select("p.a", "p.b")
+    long = lists.where(F.col("members") > list_limit)
+    by = F.struct(F.xxhash64("doc_id"), "doc_id", "n_shingles")
+    near = long.join(long.groupBy("key").agg(F.min(by).alias("low"), F.max(by).alias("high")), "key")
+    for c in ("low", "high"):
+        x, y = F.col("doc_id"), F.col(f"{c}.doc_id")
+        found = found.unionByName(near.where((x != y) & close(F.col("n_shingles"), F.col(f"{c}.n_shingles"))).select(F.least(x, y).alias("a"), F.greatest(x, y).alias("b")))
+    return found.distinct()
+
+
+def padded(column: pa.ChunkedArray, flip: int = 0) -> np.ndarray:
+    """Lists as rows of one array, filled up with the greatest number."""
+    lists = column.combine_chunks()
+    widths = np.diff(lists.offsets.to_numpy())
+    out = np.full((len(widths), max(1, int(widths.max(initial=0)))), 0xFFFFFFFFFFFFFFFF, np.uint64)
+    out[np.arange(out.shape[1])[None] < widths[:, None]] = lists.flatten().to_numpy().view(np.uint64) ^ np.uint64(flip)
+    return out
+
+
+def overlaps(left: np.ndarray, right: np.ndarray, names: np.ndarray) -> np.ndarray:
+    """How many of names (ascending) each row of left shares with each of right."""
+
+    def marks(rows: np.ndarray) -> np.ndarray:
+        out = np.zeros((len(rows), len(names)), np.float32)
+        at = np.minimum(np.searchsorted(names, rows), len(names) - 1)
+        r, c = np.nonzero(names[at] == rows)
+        out[r, at[r, c]] = 1
+        return out
+
+    return marks(left) @ marks(right).T if len(names) else np.zeros((len(left), len(right)), np.float32)
+
+
+def estimates(left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """The estimate on the union's sketch, row by row."""
+    out = np.zeros(len(left))
+    for at in range(0, len(left), 8192):
+        both = np.sort(np.concatenate([left[at : at + 8192], right[at : at + 8192]], axis=1), axis=1)
+        real, again = both != np.uint64(0xFFFFFFFFFFFFFFFF), np.zeros(both.shape, bool)
+        again[:, 1:] = both[:, 1:] == both[:, :-1]
+        rank = np.cumsum(real & ~again, axis=1)
+        out[at : at + 8192] = (real & again & (rank <= SKETCH)).sum(1) / np.minimum(rank[:, -1], SKETCH)
+    return out
+
+
+def open_pairs(long: DataFrame, parts: DataFrame, sketches: DataFrame, similar: tuple[int, int], least: float, best: bool) -> DataFrame | None:
+    """a, b, estimate of pairs in a long list that lie in different components: all, or each member's best one in each block; None if no list has several components.
+
+    The list's largest component is its main one. Blocks of the other members meet parts of the whole list, so a list that is settled
+    but for a few members costs one reading of it. A pair is looked at in the first of the lists that it shares.
+    """
+    rows = long.join(parts.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("key", "doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("c"))
+    of = rows.groupBy("key", "c").agg(F.count("*").alias("n")).groupBy("key").agg(F.sum("n").alias("m"), F.max(F.struct("n", "c")).alias("top")).where("top.n < m")
+    of = of.select("key", F.col("top.c").alias("main"), F.ceil((F.col("m") - F.col("top.n")) / LEFT).alias("blocks"), F.ceil(F.col("m") / RIGHT).alias("stripes"))
+    if not of.limit(1).count():
+        return None
+    rows = materialise(spark := rows.sparkSession, rows.join(of, "key"), "open")
+    own = rows.groupBy("doc_id").agg(F.collect_set("key").alias("keys")).join(sketches.select("doc_id", "sketch"), "doc_id")
+    rows = rows.join(materialise(spark, own, "own"), "doc_id")
+    h = F.xxhash64("doc_id")
+    one = rows.where("c <> main").select("*", F.pmod(h, "blocks").alias("i"), F.explode(F.sequence(F.lit(0), F.col("stripes") - 1)).alias("j"), F.lit(0).alias("side"))
+    two = rows.select("*", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("i"), F.pmod(h, "stripes").alias("j"), F.lit(1).alias("side"))
+    cells = one.unionByName(two).select("key", "i", "j", "side", "doc_id", "n_shingles", "c", (F.col("c") == F.col("main")).alias("in_main"), "keys", "sketch")
+
+    def compare(t: pa.Table) -> pa.Table:
+        side, ids, sizes, c, main = (t[x].to_numpy() for x in ("side", "doc_id", "n_shingles", "c", "in_main"))
+        sketch, keys = padded(t["sketch"], 1 << 63), padded(t["keys"], 1 << 63)
+        x, y = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+        small, large = np.minimum(sizes[x][:, None], sizes[y][None]), np.maximum(sizes[x][:, None], sizes[y][None])
+        allowed = (c[x][:, None] != c[y][None]) & (small * similar[1] >= large * similar[0])
+        if not best:
+            allowed &= main[y][None] | (ids[x][:, None] < ids[y][None])
+        names = np.intersect1d(keys[x], keys[y])
+        allowed &= overlaps(keys[x], keys[y], names[names < np.uint64(t["key"][0].as_py() + (1 << 63))]) == 0
+        names = np.intersect1d(sketch[x], sketch[y])
+        shared, wide = overlaps(sketch[x], sketch[y], names[names != np.uint64(0xFFFFFFFFFFFFFFFF)]), (sketch != np.uint64(0xFFFFFFFFFFFFFFFF)).sum(1)
+        allowed &= (shared > 0) & (shared >= least * np.maximum(wide[x][:, None], wide[y][None]) - 1e-3)
+        if best and len(x) and len(y):
+            top = np.where(allowed, shared / (wide[x][:, None] + wide[y][None] - shared), -1).argmax(1)
+            i = np.flatnonzero(allowed[np.arange(len(x)), top])
+            j = top[i]
+        else:
+            i, j = np.nonzero(allowed)
+        e = estimates(sketch[x[i]], sketch[y[j]])
+        i, j, e = i[e >= least], j[e >= least], e[e >= least]
+        p, q = ids[x][i], ids[y][j]
+        return pa.table({"a": pa.array(np.minimum(p, q), pa.int64()), "b": pa.array(np.maximum(p, q), pa.int64()), "estimate": pa.array(e, pa.float64())})
+
+    return cells.groupBy("key", "i", "j").applyInArrow(compare, "a bigint, b bigint, estimate double").dropDuplicates(["a", "b"])
 
 
 def estimated(pairs: DataFrame, sketches: DataFrame, least: float) -> DataFrame:
@@ -126,7 +206,17 @@ def confirmed(pairs: DataFrame, texts: DataFrame, n: int, similar: tuple[int, in
     return joined.select("a", "b", "ta", "tb").mapInArrow(confirm, "a bigint, b bigint")
 
 
-def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = 5, similar: tuple[int, int] = (80, 100), margin: float = 0.22) -> DataFrame:
+def texts_of(spark: SparkSession, docs: DataFrame, pairs: DataFrame) -> DataFrame:
+    """doc_id, text of the documents in pairs, once each."""
+    ends = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
+    ends = materialise(spark, ends, "ends")
+    if ends.count() <= BROADCAST_IDS:  # else both sides are dealt by doc_id
+        ends = F.broadcast(ends)
+    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).join(ends, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return materialise(spark, texts, "texts")
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = 5, similar: tuple[int, int] = (80, 100), margin: float = 0.22, list_limit: int = 12) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest doc_id reachable by links), kept (is it its own component_id?).
 
     Links: similar[1] * |A and B| >= similar[0] * |A or B| on sets of `words`-word shingles of the A-Z lower-cased whole texts. Null and
@@ -141,13 +231,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = 5, simila
     member = materialise(spark, known.select("doc_id", "n_shingles", "key_a", "key_b").join(classes, ["n_shingles", "key_a", "key_b"]).select("doc_id", "rep"), "classes")
     sketches = known.join(member.where("doc_id = rep").select("doc_id").distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"]).select("doc_id", "n_shingles", "sketch")
     sketches = materialise(spark, sketches, "reps")
-    pairs = materialise(spark, estimated(candidate_pairs(spark, sketches, similar), sketches, least), "pairs")
-    ends = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    ends = materialise(spark, ends, "ends")
-    if ends.count() <= BROADCAST_IDS:  # else both sides are dealt by doc_id
-        ends = F.broadcast(ends)
-    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text")).join(ends, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    texts = materialise(spark, texts, "texts")
+    lists = prefix_lists(spark, sketches, least)
+    pairs = materialise(spark, estimated(candidate_pairs(lists, similar, list_limit), sketches, least), "pairs")
+    texts = texts_of(spark, docs, pairs)
     # First each document with its likeliest partner; then only pairs that these links leave in different components.
     best = pairs.groupBy("b").agg(F.max_by("a", F.struct("estimate", F.negate("a"))).alias("a")).select("a", "b")
     links = materialise(spark, confirmed(best, texts, words, similar), "links")
@@ -156,6 +242,15 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, words: int = 5, simila
     left = left.join(known_parts.select(F.col("id").alias("a"), F.col("component_id").alias("ca")), "a", "left").join(known_parts.select(F.col("id").alias("b"), F.col("component_id").alias("cb")), "b", "left")
     rest = left.where(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
     links = links.unionByName(materialise(spark, confirmed(rest, texts, words, similar), "links"))
+    # Then members of long lists in different components, each with its likeliest partner for some rounds; the last round leaves out no pair.
+    long, seen = lists.where(F.col("members") > list_limit), pairs.select("a", "b")
+    for k in range(BEST_ROUNDS + 1 if long.limit(1).count() else 0):
+        more = open_pairs(long, connected_components(spark, links), sketches, similar, least, best=k < BEST_ROUNDS)
+        if more is None:
+            break
+        more = materialise(spark, more.join(seen, ["a", "b"], "left_anti").select("a", "b"), "open")
+        links = links.unionByName(materialise(spark, confirmed(more, texts_of(spark, docs, more), words, similar), "links"))
+        seen = seen.unionByName(more)
     links = links.unionByName(member.where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b")))
     parts = connected_components(spark, links)
     out = every.select("doc_id", "n_shingles").join(parts.withColumnRenamed("id", "doc_id"), "doc_id", "left")

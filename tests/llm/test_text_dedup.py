@@ -71,6 +71,27 @@ def test_a_large_group_of_near_copies_is_one_component(spark):
     assert {r.component_id for r in got} == {0}
 
 
+def test_a_star_of_copies_is_that_of_all_pairs(spark, monkeypatch):
+    """Each copy links with the original, hardly ever with another copy."""
+    import random
+
+    monkeypatch.setattr(minhash, "LEFT", 60, raising=False)
+    monkeypatch.setattr(minhash, "RIGHT", 150, raising=False)
+    r, base = random.Random(7), prose(77, 100).split(" ")
+    rows = [(200, " ".join(base))]
+    for i in range(400):
+        own = list(base)
+        for k in r.sample(range(100), 2 + i % 2):
+            own[k] = f"own{i}x{k}"
+        rows.append((i + (i >= 200), " ".join(own)))
+    sets = {d: shingles(text, 3) for d, text in rows}
+    links = [(a, b) for a, b in combinations(sets, 2) if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])]
+    want = components(links, sets)
+    got = minhash.near_duplicates(spark, spark.createDataFrame(rows, "doc_id bigint, text string"), 3, (85, 100)).collect()
+    assert len(set(want.values())) > 1 and max(map(list(want.values()).count, want.values())) > 150
+    assert {x.doc_id: x.component_id for x in got} == want
+
+
 def test_near_duplicates_of_odd_rows(spark, odd_docs, no_docs):
     got = {(r.doc_id, r.n_shingles): r for r in minhash.near_duplicates(spark, odd_docs).collect()}
     by = {d: r for (d, _), r in got.items()}
