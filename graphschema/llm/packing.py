@@ -9,7 +9,8 @@ from __future__ import annotations
 
 import zlib
 from bisect import bisect_right
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -64,72 +65,68 @@ def best_fit(counts: dict[int, int], capacity: int) -> Plan:
     return plan
 
 
-def completions(sizes: list[int], left: dict[int, int], first: int, room: int, width: int) -> list[Filling]:
-    """Undominated fillings beside one piece of length `first`, least waste first, at most `width` of them.
+def completions(sizes: list[int], left: dict[int, int], first: int, room: int, tick: Callable[[], bool]) -> Iterator[Filling]:
+    """Undominated fillings of any number of pieces beside one piece of length `first`, longest pieces first.
 
-    A single piece that fills the room exactly dominates every other filling. Else: the longest single piece; pairs and
-    triples whose members cannot be lengthened within the room and that leave less room than any single piece.
+    A filling is dominated if another piece fits in, or if one of its pieces can give way to a longer one: either change leaves a
+    packing of no more sequences. tick() is asked at every step; once it says no, nothing more comes.
     """
-    have = lambda s: left[s] - (s == first)
+    have = {s: left[s] - (s == first) for s in sizes}
+
+    def undominated(room: int, bag: Filling) -> bool:
+        held = dict(bag)
+        for low, high in ((0, room), *((s, s + room) for s, _ in bag)):
+            for k in range(bisect_right(sizes, low), bisect_right(sizes, high)):
+                if have[sizes[k]] > held.get(sizes[k], 0):
+                    return False
+        return True
+
+    def go(top: int, room: int, bag: Filling) -> Iterator[Filling]:
+        if not tick():
+            return
+        for k in range(bisect_right(sizes, room, 0, top) - 1, -1, -1):
+            s = sizes[k]
+            for n in range(min(have[s], room // s), 0, -1):
+                yield from go(k, room - s * n, (*bag, (s, n)))
+        if undominated(room, bag):
+            own = dict(bag)
+            own[first] = own.get(first, 0) + 1
+            yield tuple(sorted(own.items(), reverse=True))
 
-    def longest(limit: int, used: tuple[int, ...]) -> int:
-        k = bisect_right(sizes, limit)
-        while k:
-            s = sizes[k - 1]
-            if have(s) > used.count(s):
-                return s
-            k -= 1
-        return 0
-
-    one = longest(room, ())
-    if one == room or not one:
-        return [((first, 1), (one, 1)) if one else ((first, 1),)] if one != first else [((first, 2),)]
-    found: dict[tuple[int, ...], int] = {(one,): room - one}
-    tried = sizes[: bisect_right(sizes, room)][::-1]
-    stride = max(1, len(tried) // 64)
-    for a in tried[::stride]:
-        if have(a) < 1:
-            continue
-        b = longest(min(a, room - a), (a,))
-        if not b:
-            continue
-        c = longest(min(b, room - a - b), (a, b))
-        for kept in ((a, b), (a, b, c)) if c else ((a, b),):
-            if sum(kept) > one:  # else the single piece dominates it
-                found[kept] = room - sum(kept)
-    pareto = [k for k in found if not any(o != k and len(o) == len(k) and all(x >= y for x, y in zip(o, k)) for o in found)]
-    out = []
-    for kept in sorted(pareto, key=lambda k: (found[k], len(k), [-x for x in k]))[:width]:
-        bag: dict[int, int] = {first: 1}
-        for s in kept:
-            bag[s] = bag.get(s, 0) + 1
-        out.append(tuple(sorted(bag.items(), reverse=True)))
-    return out
+    return go(len(sizes), room, ())
 
 
 def bin_completion(counts: dict[int, int], capacity: int, nodes: int = 20_000, width: int = 4) -> tuple[Plan, dict]:
     """Branch and bound by bin completion.
 
-    Works from the longest remaining piece: each node takes one of its undominated fillings, as often as counts allow, and is
-    cut once waste so far exceeds what any better packing may waste in all. Best-fit decreasing gives the first incumbent;
-    at every node that leaves the leftmost branch the rest is also completed by best fit, and better results replace the
-    incumbent. Stops at the lower bound, at the end of the tree (then optimal), or after `nodes` nodes. Returns the plan and
-    {sequences, lower_bound, nodes, optimal}.
+    Works from the longest remaining piece: each node takes one of its undominated fillings, as often as counts allow or less often,
+    and is cut once waste so far exceeds what any better packing may waste in all. Fillings come by `width` at a time, least waste first.
+    Best-fit decreasing gives the first incumbent; at every node that leaves the leftmost branch the rest is also completed by best
+    fit, and better results replace the incumbent. Stops at the lower bound, at the end of the tree (then optimal), or after `nodes`
+    nodes or 16 times as many steps of listing fillings. Returns the plan and {sequences, lower_bound, nodes, optimal}.
     """
     counts = {int(s): int(n) for s, n in counts.items() if n > 0}
     bound, total = lower_bound(counts, capacity), sum(s * n for s, n in counts.items())
     best = best_fit(counts, capacity)
     used = lambda plan: sum(n for _, n in plan)
-    incumbent, seen = used(best), 0
+    incumbent, seen, steps = used(best), 0, 0
+
+    def tick() -> bool:
+        nonlocal steps
+        steps += 1
+        return steps <= 16 * nodes
 
     def children(left: dict[int, int], waste: int) -> Iterator[tuple[Filling, int, int]]:
         sizes = sorted(s for s, n in left.items() if n)
         if not sizes:
             return
         first = sizes[-1]
-        for filling in completions(sizes, left, first, capacity - first, width):
-            times = min(left[s] // n for s, n in filling)
-            yield filling, times, waste + times * (capacity - sum(s * n for s, n in filling))
+        room = lambda filling: capacity - sum(s * n for s, n in filling)
+        listed = completions(sizes, left, first, capacity - first, tick)
+        while some := sorted(islice(listed, width), key=room):
+            for filling in some:
+                for times in range(min(left[s] // n for s, n in filling), 0, -1):
+                    yield filling, times, waste + times * room(filling)
 
     left, path, waste = dict(counts), [], 0
     stack = [children(left, 0)]
@@ -160,7 +157,7 @@ def bin_completion(counts: dict[int, int], capacity: int, nodes: int = 20_000, w
             rest = best_fit({s: n for s, n in left.items() if n}, capacity)
             if used(path) + used(rest) < incumbent:
                 best, incumbent = path + rest, used(path) + used(rest)
-    return best, {"sequences": incumbent, "lower_bound": bound, "nodes": seen, "optimal": incumbent == bound or not stack}
+    return best, {"sequences": incumbent, "lower_bound": bound, "nodes": seen, "optimal": incumbent == bound or (not stack and steps <= 16 * nodes)}
 
 
 def plan_rows(plan: Plan) -> list[tuple[int, int, int, int, int, int]]:

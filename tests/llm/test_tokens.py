@@ -130,3 +130,23 @@ def test_branch_and_bound_is_near_the_optimum(items):
     best = optimum(items, 20)
     assert held == counts and said["lower_bound"] <= best <= said["sequences"] <= best + 1
     assert said["sequences"] <= sum(n for _, n in packing.best_fit(counts, 20))
+
+
+def test_sequences_of_five_and_more_pieces_reach_the_optimum():
+    import random
+
+    r, better = random.Random(3), 0
+    for _ in range(150):
+        items = [r.randint(5, 16) for _ in range(r.randint(9, 11))]
+        counts = {s: items.count(s) for s in items}
+        plan, said = packing.bin_completion(counts, 50)
+        assert said["optimal"] and said["sequences"] == optimum(items, 50)
+        better += said["sequences"] < sum(n for _, n in packing.best_fit(counts, 50))
+    assert better
+
+
+def test_fillings_of_any_number_of_pieces():
+    sizes = [11, 12, 13, 14]
+    found = list(packing.completions(sizes, dict.fromkeys(sizes, 3), 14, 50, lambda: True))
+    assert found and all(14 + 50 - sum(s * n for s, n in f) < 11 for f in found)
+    assert max(sum(n for _, n in f) for f in packing.completions([3, 9], {3: 9, 9: 2}, 9, 18, lambda: True)) == 7
