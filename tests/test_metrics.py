@@ -76,3 +76,14 @@ def test_density_on_signatures(spark, sf):
     a = {r.sig_id: r.cluster for r in density.hdbscan(sig).collect()}
     b = {r.sig_id: r.cluster for r in density.hdbscan(sig.repartition(5)).collect()}
     assert a == b and len(a) == sig.count()
+
+
+def test_hdbscan_beyond_the_limit_is_that_of_all_signatures(spark, monkeypatch):
+    rows = [(g * 10 + k, [f"L{g}"], [f"rare{g}x{j}" for j in range(6) if j != k], 1 + (g < 3) * 100) for g in range(8) for k in range(7)]
+    sig = spark.createDataFrame(rows, "sig_id bigint, labels array<string>, keys array<string>, cnt bigint")
+    for metric in ("dice", "jaccard", "hamming"):
+        want = {r.sig_id: (r.cluster, r.strength) for r in density.hdbscan(sig, metric=metric).collect()}
+        with monkeypatch.context() as m:
+            m.setattr(density, "DENSE_LIMIT", 20)
+            assert {r.sig_id: (r.cluster, r.strength) for r in density.hdbscan(sig, metric=metric).collect()} == want
+    assert len({c for c, _ in want.values()} - {-1}) > 3
