@@ -11,6 +11,8 @@ from .mapping import EdgeRule, GraphMapping, NodeRule, node_id, table
 EMAIL, PHONE, LICENSE = r"[a-zA-Z0-9._]+@[a-z0-9.]+", r"[0-9]{3}[- ][0-9]{3,4}", r"(?i)licen[sc]e|copyright"
 ITEM = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"]
 
+QUOTES_LIMIT = 10_000  # items up to which every document meets every item
+
 
 def _of(name: str):
     return lambda spark, folder: table(spark, folder, name)
@@ -58,14 +60,20 @@ def following_events(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def quotes(spark: SparkSession, folder: str) -> DataFrame:
-    """Documents that hold a benchmark item's whole text. Items are few and checked; a document meets those that share its words' pairs."""
-    items = table(spark, folder, "benchmark").where("length(text) > 0")
-    if items.count() <= 10_000:
-        return table(spark, folder, "documents").join(F.broadcast(items.select("item_id", F.col("text").alias("item"))), F.expr("contains(text, item)"))
-    first = F.regexp_extract("item", r"^\s*(\S+\s+\S+\s+\S+)", 1)
-    keyed = items.select("item_id", F.col("text").alias("item")).withColumn("k", first)
-    words = table(spark, folder, "documents").withColumn("k", F.explode(F.array_distinct(F.regexp_extract_all("text", F.lit(r"(?=(?:^|\s)(\S+\s+\S+\s+\S+))"), 1))))
-    return words.join(keyed, "k").where(F.expr("contains(text, item)"))
+    """Documents that hold a benchmark item's whole text, at every number of items.
+
+    Many items meet documents by three whole words in a row that have white space on both sides within the item, which any document
+    that holds the item has too; items without such words are looked for in every document.
+    """
+    items = table(spark, folder, "benchmark").where("length(text) > 0").select("item_id", F.col("text").alias("item"))
+    docs = table(spark, folder, "documents")
+    within = F.expr("contains(text, item)")
+    if items.count() <= QUOTES_LIMIT:
+        return docs.join(F.broadcast(items), within)
+    keyed = items.withColumn("k", F.regexp_extract("item", r"\s(\S+\s+\S+\s+\S+)\s", 1))
+    words = docs.withColumn("k", F.explode(F.array_distinct(F.regexp_extract_all("text", F.lit(r"(?=(?:^|\s)(\S+\s+\S+\s+\S+))"), 1))))
+    long = words.join(keyed.where("k <> ''"), "k").where(within).drop("k")
+    return long.unionByName(docs.join(F.broadcast(keyed.where("k = ''").drop("k")), within))
 
 
 def _event_keys() -> dict[str, Column]:
