@@ -50,23 +50,48 @@ def release(spark: SparkSession) -> None:
         try:
             if session.sparkContext._jsc is None:
                 return
-            jvm = session.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(session.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+            _delete(session, path)
         except Exception:  # the JVM may be gone at exit
             return
 
 
+def _delete(session: SparkSession, path: str) -> None:
+    where = session.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(session.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def materialise(spark: SparkSession, df: DataFrame, tag: str, codec: str = "zstd") -> DataFrame:
     """Cuts lineage: writes the frame to the shared folder and reads it again.
 
     A collection of the driver's garbage then lets Spark delete the shuffle files of what has been written, so a chain of steps
-    needs the disk of its largest step, not of all.
+    needs the disk of its largest step, not of all. discard() deletes the table as soon as no later step reads it.
     """
     path = new_folder(spark, tag)
     df.write.option("compression", codec).parquet(path)
     spark.sparkContext._jvm.System.gc()
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written = path
+    return out
+
+
+def discard(spark: SparkSession, *frames: DataFrame) -> None:
+    """Deletes tables of materialise(); no frame that still has to run may read them."""
+    for frame in frames:
+        path = frame._written
+        _tables[id(spark)] = [x for x in _tables.get(id(spark), []) if x[1] != path]
+        _delete(spark, path)
+
+
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Names for added columns that no column of df has, whatever its case."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
 
 
 def size_estimate(df: DataFrame) -> int:
@@ -90,14 +115,31 @@ def connected_components(spark: SparkSession, links: DataFrame, rounds: int = 60
     both = links.select("a", "b").where("a is not null and b is not null")
     both = both.unionByName(both.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
     both = materialise(spark, both, "links")
-    state = materialise(spark, both.groupBy(F.col("a").alias("id")).agg(F.least(F.col("id"), F.min("b")).alias("c")), "labels")
+    step = materialise(spark, both.groupBy(F.col("a").alias("id")).agg(F.least(F.col("id"), F.min("b")).alias("c")), "labels")
+    written, state = step, step.select("id", "c")
     for _ in range(rounds):
         seen = both.join(state, both.b == state.id).groupBy("a").agg(F.min("c").alias("near"))
         step = state.join(seen, state.id == seen.a, "left").select("id", F.col("c").alias("old"), F.least("c", F.coalesce("near", "c")).alias("c"))
         hop = state.select(F.col("id").alias("hop_id"), F.col("c").alias("hop_c"))
         step = step.join(hop, step.c == F.col("hop_id"), "left").select("id", "old", F.least("c", F.coalesce("hop_c", "c")).alias("c"))
-        step = materialise(spark, step, "labels")
-        state = step.select("id", "c")
-        if not step.where("c <> old").limit(1).count():
+        before, step = written, materialise(spark, step, "labels")
+        discard(spark, before)
+        written, state = step, step.select("id", "c")
+        if step.where("c <> old").isEmpty():
+            discard(spark, both)
             return state.select("id", F.col("c").alias("component_id"))
     raise RuntimeError(f"components did not settle in {rounds} rounds")
+
+
+def merged_components(spark: SparkSession, parts: DataFrame, links: DataFrame) -> DataFrame:
+    """connected_components() of the links that made parts (id, component_id) and of links (a, b): works on the parts' names, so on a smaller graph."""
+    named = lambda c: parts.select(F.col("id").alias(c), F.col("component_id").alias("c" + c))
+    between = links.select("a", "b").join(named("a"), "a", "left").join(named("b"), "b", "left")
+    between = between.select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")).where("a <> b").distinct()
+    between = materialise(spark, between, "links")
+    if between.isEmpty():
+        return parts
+    more = connected_components(spark, between)
+    moved = parts.join(more.select(F.col("id").alias("m_id"), F.col("component_id").alias("m_c")), F.col("component_id") == F.col("m_id"), "left")
+    moved = moved.select("id", F.coalesce("m_c", "component_id").alias("component_id"))
+    return materialise(spark, moved.unionByName(more.join(parts.select("id"), "id", "left_anti").select("id", "component_id")), "parts")
