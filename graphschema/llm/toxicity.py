@@ -2,12 +2,13 @@
 
 Lexicons hold words and word beginnings that labelled rows tie to toxic text. Voters answer for every document of the corpus; the
 histogram of their answers (at most 2**voters rows) fits a latent-class model: each class has a rate for every voter, and a forest
-of dependent voters (the strongest pairwise information left within a class) corrects for voters that err together. Posterior
-labels of a bounded sample train a logistic regression on lexicon entries, which scores the corpus.
+of dependent voters (the strongest pairwise information left within a class) corrects for voters that err together. The model's posterior
+labels, of the voters' answers alone, of a bounded sample train a logistic regression on lexicon entries, which scores the corpus.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -119,11 +120,15 @@ def sample_training(spark: SparkSession, docs: DataFrame, labels: DataFrame, max
     order = [F.xxhash64(F.lit(seed), "l_id"), F.col("l_id")]
     some = usable.where("l_toxic = 1").orderBy(*order).limit(max_rows // 3).unionByName(usable.where("l_toxic = 0").orderBy(*order).limit(max_rows - max_rows // 3))
     some = F.broadcast(materialise(spark, some, "labels"))  # max_rows at most
-    return docs.join(some, docs.doc_id == some.l_id).select(F.col("l_id").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("l_toxic").alias("toxic"))
+    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return texts.join(some, F.col("doc_id") == F.col("l_id")).select("doc_id", "text", F.col("l_toxic").alias("toxic"))
 
 
-def learn_lexicon(train: DataFrame, max_entries: int = 1500, least: int = 3) -> Lexicon:
-    """Entries in `least` toxic texts or more (equal texts count once) that are over eight times likelier there than in others."""
+def learn_lexicon(train: DataFrame, max_entries: int = 600, least: int = 3, share: float = 0.02) -> Lexicon:
+    """Entries in a share of the toxic texts, and in `least` of them (equal texts count once), that are over eight times likelier there than in others.
+
+    Lexicons hold entries of like purity, so that the label model has voters of unlike accuracy to tell apart; the last one holds the common words of abuse.
+    """
     one = train.dropDuplicates(["text", "toxic"]).select("text", "toxic")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -138,11 +143,14 @@ def learn_lexicon(train: DataFrame, max_entries: int = 1500, least: int = 3) ->
     bad_n, good_n = one.agg(F.count(F.when(F.col("toxic") == 1, 1)), F.count(F.when(F.col("toxic") == 0, 1))).first()
     counts = one.mapInArrow(count, "h bigint, bad bigint, good bigint").groupBy("h").agg(F.sum("bad").alias("bad"), F.sum("good").alias("good"))
     rate = (F.col("bad") / max(bad_n, 1)) / ((F.col("good") + 0.5) / max(good_n, 1))
-    rows = counts.where((F.col("bad") >= least) & (rate > 8)).orderBy(F.desc("bad"), F.asc("good"), "h").limit(max_entries).collect()
+    support = max(least, math.ceil(share * bad_n))
+    rows = counts.where((F.col("bad") >= support) & (rate > 8)).orderBy(F.desc("bad"), F.asc("good"), "h").limit(max_entries).collect()
+    rows.sort(key=lambda r: (-r.bad / (r.good + 1), -r.bad, r.h))
     seeds = words_of(pa.array(SEEDS), letters=True).hashes()
     learned = np.array([r.h for r in rows], np.int64).view(np.uint64)
-    entries = np.concatenate([seeds, learned[~np.isin(learned, seeds)]])
-    voter = np.concatenate([np.full(len(seeds), LEXICONS - 1), np.arange(len(entries) - len(seeds)) % (LEXICONS - 1)])
+    learned = learned[~np.isin(learned, seeds)]
+    entries = np.concatenate([seeds, learned])
+    voter = np.concatenate([np.full(len(seeds), LEXICONS - 1), np.arange(len(learned)) * (LEXICONS - 1) // max(1, len(learned))])
     prior = np.where(np.arange(len(entries)) < len(seeds), SEED_WEIGHT, 0.0)
     order = np.argsort(entries)
     return Lexicon(entries[order], voter[order], prior[order])
@@ -169,37 +177,36 @@ class LabelModel:
         return self.prior * self.rates[1] + (1 - self.prior) * (1 - self.rates[0])
 
 
-def fit_label_model(votes: np.ndarray, weight: np.ndarray, known: np.ndarray, known_y: np.ndarray, known_share: float = 0.2, rounds: int = 100, information: float = 0.002) -> LabelModel:
-    """EM on weighted vote patterns. Labelled patterns keep their class, hold known_share of all weight at least, and give the start.
+def fit_label_model(votes: np.ndarray, weight: np.ndarray, known: np.ndarray, known_y: np.ndarray, trust: float = 0.2, rounds: int = 100, information: float = 0.002) -> LabelModel:
+    """EM on weighted vote patterns, none of which has a label of its own.
 
-    The forest comes first, from the starting classes: without it EM takes two voters that err together for one good voter twice. Rates and
+    Rows with known answers and classes only say which of the two latent classes is which: their rates are the start, and a Dirichlet prior worth a share of `trust`
+    of all weight. The forest comes first, from the starting classes: without it EM takes two voters that err together for one good voter twice. Rates and
     joint rates are then fitted together.
     """
-    x = np.concatenate([votes, known]).astype(np.int64)
-    each = max(1.0, known_share * float(weight.sum()) / max(1, len(known)))
-    w = np.concatenate([weight.astype(float), np.full(len(known), each)])
-    fixed = np.concatenate([np.full(len(votes), np.nan), known_y.astype(float)])
-    is_fixed = ~np.isnan(fixed)
+    x, w = votes.astype(np.int64), weight.astype(float)
+    informed = bool(known_y.any() and not known_y.all())
+    start = LabelModel(0.1, np.full((2, x.shape[1]), 0.5), [])
+    if informed:
+        q = np.stack([1 - known_y, known_y]).astype(float)
+        rates = np.clip((q @ known.astype(float) + 0.5) / (q.sum(1, keepdims=True) + 1), 1e-3, 1 - 1e-3)
+        start = LabelModel(float(np.clip(known_y.mean(), 0.01, 0.5)), rates, [])
+    prior_n = trust * float(w.sum()) * np.array([[1 - start.prior], [start.prior]]) if informed else np.zeros((2, 1))
 
     def joint_of(i: int, j: int, r: np.ndarray) -> np.ndarray:
         return np.stack([np.bincount(2 * x[:, i] + x[:, j], w * share, 4).reshape(2, 2) + 0.05 for share in (1 - r, r)])
 
     def fitted(r: np.ndarray, edges: list[tuple[int, int]]) -> LabelModel:
         q = np.stack([w * (1 - r), w * r])
-        rates = np.clip((q @ x + 0.05) / (q.sum(1, keepdims=True) + 1), 1e-5, 1 - 1e-5)
+        rates = np.clip((q @ x + prior_n * start.rates + 0.05) / (q.sum(1, keepdims=True) + prior_n + 1), 1e-5, 1 - 1e-5)
         prior = float(np.clip((q[1].sum() + 1) / (w.sum() + 2), 1e-4, 0.9))
         joints = [(i, j, (lambda t: t / t.sum((1, 2), keepdims=True))(joint_of(i, j, r))) for i, j in edges]
         return LabelModel(prior, rates, joints)
 
     def expected(model: LabelModel) -> np.ndarray:
-        return np.where(is_fixed, np.nan_to_num(fixed), 1 / (1 + np.exp(-np.clip(model.log_odds(x), -50, 50))))
+        return 1 / (1 + np.exp(-np.clip(model.log_odds(x), -50, 50)))
 
-    if known_y.any() and not known_y.all():
-        q = np.stack([1 - known_y, known_y]).astype(float)
-        rates = np.clip((q @ known.astype(float) + 0.5) / (q.sum(1, keepdims=True) + 1), 1e-3, 1 - 1e-3)
-        guess = expected(LabelModel(float(np.clip(known_y.mean(), 0.01, 0.5)), rates, []))
-    else:
-        guess = np.where(is_fixed, np.nan_to_num(fixed), np.clip(x[:, :LEXICONS].mean(1), 0.02, 0.98))
+    guess = expected(start) if informed else np.clip(x[:, :LEXICONS].mean(1), 0.02, 0.98)
     n_voters, found = x.shape[1], []
     for i in range(n_voters):
         for j in range(i + 1, n_voters):
@@ -272,10 +279,7 @@ def train(spark: SparkSession, docs: DataFrame, labels: DataFrame, max_rows: int
     known, y = unpack(seen.pattern.to_numpy(np.int64)), seen.toxic.to_numpy(np.int64)
     model = fit_label_model(unpack(histogram.pattern.to_numpy(np.int64)), histogram.n.to_numpy(), known, y)
     if len(seen):
-        # The label of a row is one more voter; its share of wrong answers is what the label model disputes with confidence.
-        odds = model.log_odds(known)
-        wrong = float(np.clip(np.mean((odds > 3) != (y == 1)), 0.005, 0.2))
-        posterior = 1 / (1 + np.exp(-np.clip(odds + np.where(y == 1, 1, -1) * np.log((1 - wrong) / wrong), -30, 30)))
+        posterior = 1 / (1 + np.exp(-np.clip(model.log_odds(known), -30, 30)))  # of the voters alone
         counts = seen.entries.map(len).to_numpy()
         doc, entry = np.repeat(np.arange(len(seen)), counts), np.concatenate([np.zeros(0, np.int64), *[np.asarray(e, np.int64) for e in seen.entries]])
         lexicon.weights, lexicon.bias = fit_linear(doc, entry.astype(np.int64), posterior, lexicon.prior)
@@ -302,8 +306,8 @@ def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
 def toxicity(spark: SparkSession, docs: DataFrame, labels: DataFrame, threshold: float = 0.3, max_rows: int = 24_000) -> DataFrame:
     """doc_id, held_out, score (0 to 1), predicted (score >= threshold) for every row of docs, repeated rows included.
 
-    Labels come only from rows with crc32(doc_id as text) mod 4 <> 2; a null doc_id is neither learned from nor held out. Without usable labels all
-    texts get one low score.
+    Labels come only from rows with crc32(doc_id as text) mod 4 <> 2; a null doc_id is neither learned from nor held out. Null and empty texts get the score of a
+    text without any entry; without usable labels only the common words of abuse count. Repeated rows are scored one by one, and an empty table gives no rows; other columns are ignored.
     """
     lexicon, _ = train(spark, docs, labels, max_rows)
     held = F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(4)) == 2, F.lit(False))
