@@ -53,10 +53,11 @@ def fit_ratio(docs: DataFrame, prior: float = 1.0) -> np.ndarray:
     return np.log(p) - np.log((raw + 1) / (raw.sum() + BUCKETS))
 
 
-def log_weights(docs: DataFrame, ratio: np.ndarray, pseudo_words: int = 100) -> DataFrame:
-    """doc_id, n_grams, log_ratio (sum over all n-grams of the whole text), log_weight (the mean, as of pseudo_words n-grams).
+def log_weights(docs: DataFrame, ratio: np.ndarray, pseudo_words: int | None = None) -> DataFrame:
+    """doc_id, n_grams, log_ratio (sum over all n-grams of the whole text: the logarithm of the two models' ratio), log_weight.
 
-    The mean keeps long texts from drowning the Gumbel noise. Null and empty texts have no n-gram and weigh as the mean raw text: 0.
+    log_weight is the log ratio; with pseudo_words the mean over n-grams, as of so many of them, which keeps long texts from drowning the Gumbel
+    noise. Null and empty texts have no n-gram and a ratio of 1 (logarithm 0).
     """
     cols = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
@@ -67,7 +68,8 @@ def log_weights(docs: DataFrame, ratio: np.ndarray, pseudo_words: int = 100) ->
                 doc, bucket = ngram_buckets(words_of(batch.column(1)[a:b], lower=True))
                 total[a:b] = np.bincount(doc, ratio[bucket], minlength=b - a)
                 number[a:b] = np.bincount(doc, minlength=b - a)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(number), pa.array(total), pa.array(pseudo_words * total / np.maximum(number, 1))], ["doc_id", "n_grams", "log_ratio", "log_weight"])
+            weight = total if pseudo_words is None else pseudo_words * total / np.maximum(number, 1)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(number), pa.array(total), pa.array(weight)], ["doc_id", "n_grams", "log_ratio", "log_weight"])
 
     return cols.mapInArrow(score, "doc_id bigint, n_grams bigint, log_ratio double, log_weight double")
 
@@ -101,25 +103,44 @@ def gumbel_top_k(spark: SparkSession, weighted: DataFrame, k: int, seed: int = 7
     level = rows.where(F.col("gumbel_key").between(lo, hi)).count()
     if above + level == k:
         return rows.withColumn("kept", F.col("gumbel_key") >= lo)
-    # Only equal rows (same doc_id, same text) share a key in the last bin: number them and keep what is still wanted.
-    tie = F.col("gumbel_key").between(lo, hi)
-    ranked = rows.where(tie).withColumn("_r", F.row_number().over(Window.orderBy(F.desc("gumbel_key"), "doc_id"))).withColumn("kept", F.col("_r") <= k - above).drop("_r")
-    return rows.where(~tie).withColumn("kept", F.col("gumbel_key") > hi).unionByName(ranked)
-
-
-def importance_resample(spark: SparkSession, docs: DataFrame, labels: DataFrame, k: int | None = None, max_target: int = 20_000, seed: int = 7) -> DataFrame:
+    # The last bin holds more rows than are wanted: whole groups of equal key and doc_id by the order of keys, and the first rows of the group at the edge.
+    tie = rows.where(F.col("gumbel_key").between(lo, hi))
+    groups = tie.groupBy("gumbel_key", "doc_id").agg(F.count("*").alias("n"))  # few: equal keys of different ids need equal hashes
+    before = F.sum("n").over(Window.orderBy(F.desc("gumbel_key"), "doc_id").rowsBetween(Window.unboundedPreceding, 0)) - F.col("n")
+    groups = materialise(spark, groups.select("gumbel_key", "doc_id", "n", F.least("n", F.greatest(F.lit(0), F.lit(k - above) - before)).alias("wanted")), "ties")
+    edge = groups.where("wanted > 0 and wanted < n").first()
+    known = groups.select(F.col("gumbel_key").alias("t_key"), F.col("doc_id").alias("t_id"), F.col("n").alias("t_n"), "wanted")
+    tied = tie.join(known, (F.col("gumbel_key") == F.col("t_key")) & F.col("doc_id").eqNullSafe(F.col("t_id")))
+    out = rows.where(~F.col("gumbel_key").between(lo, hi)).withColumn("kept", F.col("gumbel_key") > hi)
+    out = out.unionByName(tied.where("wanted = 0 or wanted = t_n").withColumn("kept", F.col("wanted") > 0).select(*out.columns))
+    if edge is None:
+        return out
+    # Rows of one group are equal, so any of them will do: numbered within each task's share of the written table.
+    equal = materialise(spark, tied.where("wanted > 0 and wanted < t_n").select(*rows.columns, F.spark_partition_id().alias("share")), "ties")
+    shares, left = [], edge.wanted
+    for share, n in sorted((r.share, r.n) for r in equal.groupBy("share").agg(F.count("*").alias("n")).collect()):  # a row for each task
+        shares.append((share, min(n, left)))
+        left -= shares[-1][1]
+    of = F.broadcast(spark.createDataFrame(shares, "s_share int, take bigint"))
+    numbered = equal.join(of, F.col("share") == F.col("s_share")).withColumn("no", F.row_number().over(Window.partitionBy("share").orderBy("doc_id")))
+    return out.unionByName(numbered.withColumn("kept", F.col("no") <= F.col("take")).select(*out.columns))
+
+
+def importance_resample(spark: SparkSession, docs: DataFrame, labels: DataFrame, k: int | None = None, max_target: int = 20_000, seed: int = 7, pseudo_words: int | None = None) -> DataFrame:
     """Scores every document by how much more like good text than like raw text it is, and samples k of them.
 
     The target model is fitted on at most max_target documents with quality = 1 (the first by a hash of doc_id); the raw model
     counts all documents. k: the sample's size; by default the share of quality = 1 among labelled rows, of all documents.
-    Returns doc_id, n_grams, log_ratio, log_weight, gumbel_key, kept. Without any target document all ratios are about 0.
+    Returns doc_id, n_grams, log_ratio, log_weight, gumbel_key, kept, a row for every row of docs. The weight is the ratio of the two models, or by pseudo_words its mean over n-grams, see
+    log_weights(). Without any target document all ratios are about 0. Null and empty texts weigh 1. Rows with equal doc_id share their noise, so repeated rows are ties, of which as
+    many are kept as are still wanted; an empty table gives no rows; other columns are ignored.
     """
     good = labels.where("quality is not null and doc_id is not null").groupBy(F.col("doc_id").alias("l_id")).agg(F.max("quality").alias("quality"))
     chosen = good.where("quality = 1").orderBy(F.xxhash64(F.lit(seed), "l_id"), "l_id").limit(max_target).withColumn("target", F.lit(True))
     chosen = F.broadcast(materialise(spark, chosen.select("l_id", "target"), "target"))  # max_target rows at most
-    marked = docs.join(chosen, docs.doc_id == chosen.l_id, "left").select("text", F.coalesce("target", F.lit(False)).alias("target"))
+    marked = docs.select(F.col("doc_id").cast("bigint").alias("m_id"), "text").join(chosen, F.col("m_id") == F.col("l_id"), "left").select("text", F.coalesce("target", F.lit(False)).alias("target"))
     ratio = fit_ratio(marked)
-    scored = materialise(spark, log_weights(docs, ratio), "scores")
+    scored = materialise(spark, log_weights(docs, ratio, pseudo_words), "scores")
     if k is None:
         share = good.agg(F.avg(F.when(F.col("quality") == 1, 1.0).otherwise(0.0))).first()[0] or 0.0
         k = round(share * scored.count())
