@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 from .words import Words, run_ok, runs, slices, words_of
 
 PHRASE = 8
@@ -46,9 +46,9 @@ def chosen(words: Words, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarra
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    """pos (doc_id, nulls first), h (hash of the text) and text; null texts left out. (pos, h) names a document."""
-    pos = F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))
-    return docs.select(pos.alias("pos"), F.xxhash64(F.col("text").cast("string")).alias("h"), F.col("text").cast("string").alias("text")).where("text is not null")
+    """pos (doc_id, nulls first), h and g (two hashes of the text) and text; null texts left out. (pos, h) names a document, (h, g) a text."""
+    pos, text = F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)), F.col("text").cast("string")
+    return docs.select(pos.alias("pos"), F.xxhash64(text).alias("h"), F.xxhash64(F.lit(9), text).alias("g"), text.alias("text")).where("text is not null")
 
 
 def phrases(rows: DataFrame, window: int) -> DataFrame:
@@ -138,24 +138,38 @@ def locate(classes: list[tuple], window: int) -> Iterator[tuple[int, int, int, i
             yield pos, h, lo + s, lo + s + len(passages[number]) - window
 
 
-def repeated_windows(spark: SparkSession, docs: DataFrame, window: int = 20, shard_classes: int = 6_000) -> DataFrame:
-    """pos, h, spans (array of first and last start) of windows that also start earlier, for first copies of texts only."""
+def windows_of(places: DataFrame, window: int) -> DataFrame:
+    """w1, w2 (128 bits of a window's words), pos, h, at (its start) of every window of stretches."""
+    words = F.split(F.col("stretch").cast("string"), " ")
+    each = places.select("pos", "h", "lo", words.alias("words"), F.explode(F.sequence(F.lit(0), F.col("n_windows") - 1)).alias("s"))
+    own = F.array_join(F.slice("words", F.col("s") + 1, window), " ")
+    return each.select(F.xxhash64(own).alias("w1"), F.xxhash64(F.lit(1), own).alias("w2"), "pos", "h", (F.col("lo") + F.col("s")).alias("at"))
+
+
+def repeated_windows(spark: SparkSession, docs: DataFrame, window: int = 20, shard_classes: int = 6_000, hot_classes: int = 4_000) -> DataFrame:
+    """pos, h, spans (array of first and last start) of windows that also start earlier, for first copies of texts only.
+
+    Equal stretches are one class, which goes through an automaton once. A phrase that more than hot_classes different stretches hold would fill one shard's automaton
+    alone; its windows are dealt one by one instead, by 128 bits of their words.
+    """
     rows = keyed(docs)
     found = phrases(rows, window)
     shared = found.groupBy("phrase").agg(F.min("h").alias("a"), F.max("h").alias("b")).where("a <> b").select("phrase")
     wanted = found.join(shared, "phrase").where(F.col("h").isNotNull())
     wanted = materialise(spark, wanted.groupBy("h").agg(F.collect_set("phrase").alias("wanted")), "phrases")  # of one text: bounded by its length
-    firsts = rows.groupBy("h").agg(F.min("pos").alias("pos"))
-    asked = firsts.join(wanted, "h").withColumnsRenamed({"pos": "p", "h": "g"})
-    joined = rows.join(asked, (rows.pos == F.col("p")) & (rows.h == F.col("g")))
-    places = materialise(spark, stretches(joined, window), "stretches")
-    name = [F.xxhash64("place", "stretch"), F.xxhash64(F.lit(1), "stretch", "place")]
-    places = places.withColumn("k1", name[0]).withColumn("k2", name[1])
+    firsts = rows.groupBy("h", "g").agg(F.min("pos").alias("pos"))
+    asked = firsts.join(wanted, "h").withColumnsRenamed({"pos": "p", "h": "i", "g": "j"})
+    joined = rows.join(asked, (F.col("pos") == F.col("p")) & (F.col("h") == F.col("i")) & (F.col("g") == F.col("j")))
+    written = materialise(spark, stretches(joined, window), "stretches")
+    discard(spark, wanted)
+    places = written.withColumn("k1", F.xxhash64("place", "stretch")).withColumn("k2", F.xxhash64(F.lit(1), "stretch", "place"))
     classes = places.groupBy("phrase", "k1", "k2").agg(F.min(F.struct("pos", "h", "lo", "n_windows", "place", "stretch")).alias("f"), F.count("*").alias("copies"))
     classes = materialise(spark, classes, "classes")
-    groups = classes.groupBy("phrase").agg(F.sum("copies").alias("n")).where("n > 1").select("phrase")
+    groups = materialise(spark, classes.groupBy("phrase").agg(F.sum("copies").alias("n"), F.count("*").alias("different")).where("n > 1"), "groups")
+    hot = groups.where(F.col("different") > hot_classes).select("phrase")
     n_shards = max(1, -(-classes.count() // shard_classes))
-    sent = classes.join(groups, "phrase", "left_semi").select(F.pmod(F.xxhash64("phrase"), F.lit(n_shards)).alias("shard"), "phrase", "f.place", "f.stretch", "copies", "f.pos", "f.h", "f.lo")
+    some = groups.where(F.col("different") <= hot_classes).select("phrase")
+    sent = classes.join(some, "phrase", "left_semi").select(F.pmod(F.xxhash64("phrase"), F.lit(n_shards)).alias("shard"), "phrase", "f.place", "f.stretch", "copies", "f.pos", "f.h", "f.lo")
 
     def shard(table: pa.Table) -> pa.Table:
         cols = [table.column(x).to_pylist() for x in ("phrase", "place", "stretch", "copies", "pos", "h", "lo")]
@@ -167,7 +181,15 @@ def repeated_windows(spark: SparkSession, docs: DataFrame, window: int = 20, sha
     several = classes.where("copies > 1").select("phrase", "k1", "k2", F.col("f.pos").alias("fp"), F.col("f.h").alias("fh"), F.col("f.lo").alias("fl"))
     later = places.select("phrase", "k1", "k2", "pos", "h", "lo", "n_windows").join(several, ["phrase", "k1", "k2"]).where("pos <> fp or h <> fh or lo <> fl")
     spans = first.unionByName(later.select("pos", "h", F.col("lo").alias("a"), (F.col("lo") + F.col("n_windows") - 1).alias("b")))
-    return materialise(spark, spans.groupBy("pos", "h").agg(F.collect_list(F.struct("a", "b")).alias("spans")), "spans")  # of one text
+    if not hot.isEmpty():
+        # First places of the hot phrases' classes; later copies are in `later` already.
+        each = windows_of(classes.join(hot, "phrase", "left_semi").select("f.pos", "f.h", "f.lo", "f.n_windows", "f.stretch"), window)
+        early = each.groupBy("w1", "w2").agg(F.min(F.struct("pos", "h", "at")).alias("e"), F.count("*").alias("n")).where("n > 1").select("w1", "w2", "e")
+        again = each.join(early, ["w1", "w2"]).where("pos <> e.pos or h <> e.h or at <> e.at")
+        spans = spans.unionByName(again.select("pos", "h", F.col("at").alias("a"), F.col("at").alias("b")))
+    spans = materialise(spark, spans.groupBy("pos", "h").agg(F.collect_list(F.struct("a", "b")).alias("spans")), "spans")  # of one text
+    discard(spark, written, classes, groups)
+    return spans
 
 
 def remove_repeats(spark: SparkSession, docs: DataFrame, window: int = 20) -> DataFrame:
@@ -175,12 +197,12 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, window: int = 20) -> Da
 
     Removes each word covered by a window of `window` words that also starts earlier (smaller doc_id, nulls first; rows with equal doc_id by a
     hash of their texts; then smaller start), judged on the input. Equal rows (doc_id and text) count as one document. A copy of an
-    earlier text loses all its words if it has a window at all. Null texts have no words.
+    earlier text loses all its words if it has a window at all. Null and empty texts have no words; an empty table gives no rows; other columns are ignored.
     """
     spans = repeated_windows(spark, docs, window)
-    rows = keyed(docs).select("pos", "h")
-    firsts = rows.groupBy("h").agg(F.min("pos").alias("first"), F.max("pos").alias("last")).where("first <> last").select(F.col("h").alias("c_h"), "first")
-    copies = rows.join(firsts, F.col("h") == F.col("c_h")).where("pos <> first").select(F.col("pos").alias("s_pos"), F.col("h").alias("s_h"), F.lit(True).alias("copy")).distinct()
+    rows = keyed(docs).select("pos", "h", "g")
+    firsts = rows.groupBy("h", "g").agg(F.min("pos").alias("first"), F.max("pos").alias("last")).where("first <> last").select(F.col("h").alias("c_h"), F.col("g").alias("c_g"), "first")
+    copies = rows.join(firsts, (F.col("h") == F.col("c_h")) & (F.col("g") == F.col("c_g"))).where("pos <> first").select(F.col("pos").alias("s_pos"), F.col("h").alias("s_h"), F.lit(True).alias("copy")).distinct()
     marked = spans.select(F.col("pos").alias("s_pos"), F.col("h").alias("s_h"), "spans", F.lit(False).alias("copy")).unionByName(copies.withColumn("spans", F.lit(None).cast("array<struct<a:int,b:int>>")))
     text = F.col("text").cast("string")
     every = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text.alias("text"), F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("pos"), F.xxhash64(text).alias("h"))
@@ -214,4 +236,3 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, window: int = 20) -> Da
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(total, pa.int64()), pa.array(gone, pa.int64()), pa.array(texts, pa.binary()).cast(pa.string())], ["doc_id", "n_words", "n_removed", "kept_text"])
 
     return joined.mapInArrow(keep, "doc_id bigint, n_words bigint, n_removed bigint, kept_text string")
-
