@@ -204,5 +204,9 @@ def media_index(media: DataFrame, digest: bool = False) -> DataFrame:
 
 
 def media_features(spark: SparkSession, docs: DataFrame) -> DataFrame:
-    """Stores every text as media in the shared folder, reads the stored bytes back and describes them; see media_index()."""
+    """Stores every text as media in the shared folder, reads the stored bytes back and describes them; see media_index().
+
+    Null and empty texts become one frame of spaces. Equal texts give equal media; repeated rows are stored one by one, a null doc_id like any other; an
+    empty table gives no rows; other columns are ignored. One text's media is held in memory at a time, however long it is.
+    """
     return media_index(materialise(spark, store_media(docs), "media"), digest=True)

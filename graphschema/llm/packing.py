@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import fresh, materialise
 from .tokens import encoder
 
 Filling = tuple[tuple[int, int], ...]  # (length, copies), longest first
@@ -204,36 +204,43 @@ def token_pieces(docs: DataFrame, tokenizer: str, capacity: int = 2048, separato
 
 
 def pack_pieces(spark: SparkSession, pieces: DataFrame, capacity: int = 2048, nodes: int = 20_000, chunk_rows: int = 20_000) -> DataFrame:
-    """Adds sequence_id and offset to pieces (columns doc_id, piece, length in 1..capacity; others stay).
+    """Adds sequence_id and offset to pieces (columns doc_id, piece, length in 1..capacity; others stay, but for columns of the two new names).
 
     pieces is read three times, so pass a written table. Ranks within a length come from counts by (length, chunk of a hash
     of the ids): a length that holds a third of all rows spreads over all chunks. Ties and repeated rows each get a place
-    of their own. An empty table gives no rows.
+    of their own; null ids are values like others. A null length is an error, like one outside the capacity. An empty table gives no rows.
     """
+    others = [c for c in pieces.columns if c.lower() not in ("sequence_id", "offset")]
+    pieces = pieces.select(others)
     histogram = {r.length: r.n for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # capacity rows at most
     if not histogram:
         return pieces.withColumn("sequence_id", F.lit(None).cast("bigint")).withColumn("offset", F.lit(None).cast("bigint"))
-    if min(histogram) < 1 or max(histogram) > capacity:
+    if None in histogram or min(histogram) < 1 or max(histogram) > capacity:
         raise ValueError("piece lengths must lie in 1..capacity")
     plan, _ = bin_completion(histogram, capacity, nodes)
-    where = spark.createDataFrame(plan_rows(plan), "p_length bigint, rank_from bigint, rank_to bigint, first_sequence bigint, copies bigint, first_offset bigint")
+    chunk, row, n, base, rank, p_length, rank_from, rank_to, first_sequence, copies, first_offset = fresh(pieces, "chunk", "row", "n", "base", "rank", "p_length", "rank_from", "rank_to", "first_sequence", "copies", "first_offset")
+    where = spark.createDataFrame(plan_rows(plan), ", ".join(f"`{c}` bigint" for c in (p_length, rank_from, rank_to, first_sequence, copies, first_offset)))
     chunks = max(16, min(1 << 16, sum(histogram.values()) // chunk_rows))
-    keyed = pieces.withColumn("_chunk", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(chunks)))
-    before = Window.partitionBy("length").orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)
-    bases = keyed.groupBy("length", "_chunk").agg(F.count("*").alias("_n")).withColumn("_base", F.coalesce(F.sum("_n").over(before), F.lit(0))).drop("_n")
-    within = Window.partitionBy("length", "_chunk").orderBy("doc_id", "piece")
-    ranked = keyed.withColumn("_row", F.row_number().over(within)).join(bases, ["length", "_chunk"]).withColumn("_rank", F.col("_base") + F.col("_row") - 1)
-    hit = (F.col("length") == F.col("p_length")) & (F.col("_rank") >= F.col("rank_from")) & (F.col("_rank") < F.col("rank_to"))
+    keyed = pieces.withColumn(chunk, F.pmod(F.xxhash64("doc_id", "piece"), F.lit(chunks)))
+    before = Window.partitionBy("length").orderBy(chunk).rowsBetween(Window.unboundedPreceding, -1)
+    bases = keyed.groupBy("length", chunk).agg(F.count("*").alias(n)).withColumn(base, F.coalesce(F.sum(n).over(before), F.lit(0))).drop(n)
+    within = Window.partitionBy("length", chunk).orderBy("doc_id", "piece")
+    ranked = keyed.withColumn(row, F.row_number().over(within)).join(bases, ["length", chunk]).withColumn(rank, F.col(base) + F.col(row) - 1)
+    hit = (F.col("length") == F.col(p_length)) & (F.col(rank) >= F.col(rank_from)) & (F.col(rank) < F.col(rank_to))
     placed = ranked.join(F.broadcast(where), hit)  # a few fillings for each length: bounded by the capacity
-    step = F.col("_rank") - F.col("rank_from")
+    step = F.col(rank) - F.col(rank_from)
     return placed.select(
-        *[F.col(c) for c in pieces.columns],
-        (F.col("first_sequence") + F.floor(step / F.col("copies"))).cast("bigint").alias("sequence_id"),
-        (F.col("first_offset") + F.pmod(step, F.col("copies")) * F.col("length")).cast("bigint").alias("offset"),
+        *[F.col(c) for c in others],
+        (F.col(first_sequence) + F.floor(step / F.col(copies))).cast("bigint").alias("sequence_id"),
+        (F.col(first_offset) + F.pmod(step, F.col(copies)) * F.col("length")).cast("bigint").alias("offset"),
     )
 
 
 def pack_corpus(spark: SparkSession, docs: DataFrame, tokenizer: str, capacity: int = 2048, separator: int = 0, nodes: int = 20_000, with_ids: bool = False) -> DataFrame:
-    """Packs all documents: doc_id, piece, start, length, ids_crc32[, ids], sequence_id, offset."""
+    """Packs all documents: doc_id, piece, start, length, ids_crc32[, ids], sequence_id, offset.
+
+    Null and empty texts are one piece with the separator alone; repeated rows are packed one by one, a null doc_id like any other; an empty table gives no rows;
+    other columns are ignored. Very long texts become many pieces of `capacity`.
+    """
     pieces = materialise(spark, token_pieces(docs, tokenizer, capacity, separator, with_ids), "pieces")
     return pack_pieces(spark, pieces, capacity, nodes)
