@@ -26,7 +26,8 @@ class Options:
     """n: most frequent keys in a reference type. n_policy: fixed, or auto (the least n from there on that tells any two apart). k: components of a split, or 0 to
     choose by BIC. features: dice (one value), dice_split (labels and keys apart). use: what is compared. similarity: dice, jaccard, overlap, weighted
     (Dice with inverse document frequencies). exact_leaf: a cluster that no similarity splits goes on by exact signature. contiguous: cut at a threshold.
-    parent_from: keys or labels (which sets of the halves must meet for them to extend a common parent)."""
+    parent_from: what a split cluster's type has for keys: those common to its members (keys), or, as the algorithm's listing literally says, the labels that both halves have, or
+    the reference type's keys if they have none in common (labels)."""
 
     n: int = 2
     n_policy: str = "fixed"
@@ -146,10 +147,11 @@ def split_root(name: str, sig_ids: np.ndarray, labels: list[list[str]], keys: li
                 if len(halves) < 2:
                     halves = [(np.array([r]), np.ones(1)) for r in rows] if options.exact_leaf else []
                     reason = "exact" if halves else "one side empty"
-        if reason == "split" and options.parent_from == "labels" and not np.logical_and.reduce([root.labels[h].any(0) for h, _ in halves]).any():
-            parent = own  # halves without a common label extend nothing more than this cluster
+        keys_all = pick(key_names, root.keys[rows].all(0))
+        if reason == "split" and options.parent_from == "labels":
+            keys_all = pick(label_names, np.logical_and.reduce([root.labels[h].any(0) for h, _ in halves])) or pick(key_names, root.reference(rows, n)[1])
         fitted = ([float(x) for x in model.weights], [float(x) for x in model.means[:, 0]], [float(x) for x in model.covariances[:, 0, 0]]) if model else ([], [], [])
-        splits.append((name, own, parent, depth, n, len(rows), int(counts[rows].sum()), reason, model.iterations if model else 0, *fitted, [int(x) for x in sig_ids[rows]], pick(label_names, root.labels[rows].any(0)), pick(label_names, root.labels[rows].all(0)), pick(key_names, root.keys[rows].all(0)), pick(key_names, root.keys[rows].any(0))))
+        splits.append((name, own, parent, depth, n, len(rows), int(counts[rows].sum()), reason, model.iterations if model else 0, *fitted, [int(x) for x in sig_ids[rows]], pick(label_names, root.labels[rows].any(0)), pick(label_names, root.labels[rows].all(0)), keys_all, pick(key_names, root.keys[rows].any(0))))
         if not halves:
             value = d[:, 0] if d is not None else np.ones(len(rows))
             members += [(name, own, int(sig_ids[r]), float(s), float(v)) for r, s, v in zip(rows, share, value)]
@@ -159,30 +161,35 @@ def split_root(name: str, sig_ids: np.ndarray, labels: list[list[str]], keys: li
     return splits, members
 
 
-def discover(g: PropertyGraph | DataFrame, backend: str = "local", local_limit: int = 1_000_000, **options) -> DiscoveryResult:
+def discover(g: PropertyGraph | DataFrame, backend: str = "local", local_limit: int = 50_000, **options) -> DiscoveryResult:
     """Splits every label's signatures; g is a graph or its histogram.
 
     One pass over the nodes makes the histogram; the recursion then runs inside one task for each root. Roots with more than local_limit signatures,
-    or all with backend="level", are split level by level with DataFrame rounds instead (one similarity value, two components).
+    or all with backend="level", are split level by level with DataFrame rounds instead: the same splits, for the options that
+    split_levels() knows; others raise an error, and need a larger local_limit.
     """
     chosen = Options(**options)
     sig = checked(signatures(g) if isinstance(g, PropertyGraph) else g)
     roots = root_clusters(sig, chosen.unlabeled)
-    if backend == "level":
-        from .levels import split_levels
-
-        return split_levels(sig, roots, chosen)
-    if backend != "local":
+    if backend not in ("local", "level"):
         raise ValueError("backend is local or level")
-    sizes = roots.groupBy("root").agg(F.count("*").alias("n")).where(F.col("n") > local_limit).limit(1).count()
-    if sizes:
+    if backend == "level":
         from .levels import split_levels
 
         return split_levels(sig, roots, chosen)
-    both = roots.groupBy("root").applyInPandas(lambda pdf: _split_frame(pdf, chosen), f"{SPLITS}, m_sig array<bigint>, m_weight array<double>, m_similarity array<double>").cache()
+    large = roots.groupBy("root").agg(F.count("*").alias("n")).where(F.col("n") > local_limit).select("root")
+    some = not large.isEmpty()
+    small = roots.join(large, "root", "left_anti") if some else roots
+    both = small.groupBy("root").applyInPandas(lambda pdf: _split_frame(pdf, chosen), f"{SPLITS}, m_sig array<bigint>, m_weight array<double>, m_similarity array<double>").cache()
     members = both.select("root", "cluster_id", F.explode(F.arrays_zip("m_sig", "m_weight", "m_similarity")).alias("m"))
     members = members.select("root", "cluster_id", F.col("m.m_sig").alias("sig_id"), F.col("m.m_weight").alias("weight"), F.col("m.m_similarity").alias("similarity"))
-    return DiscoveryResult(sig, both.drop("m_sig", "m_weight", "m_similarity"), members, vars(chosen) | {"backend": backend})
+    splits = both.drop("m_sig", "m_weight", "m_similarity")
+    if some:
+        from .levels import split_levels
+
+        rest = split_levels(sig, roots.join(large, "root", "left_semi"), chosen)
+        splits, members = splits.unionByName(rest.splits), members.unionByName(rest.members)
+    return DiscoveryResult(sig, splits, members, vars(chosen) | {"backend": backend})
 
 
 def _split_frame(pdf: pd.DataFrame, options: Options) -> pd.DataFrame:

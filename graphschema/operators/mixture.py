@@ -40,7 +40,8 @@ class Mixture:
             if f == 1:
                 q, log_det = d[:, 0] ** 2 / s[0, 0], np.log(s[0, 0])
             else:
-                q, log_det = np.einsum("pi,ij,pj->p", d, np.linalg.inv(s), d), np.linalg.slogdet(s)[1]
+                low = np.linalg.cholesky(s)
+                q, log_det = (np.linalg.solve(low, d.T) ** 2).sum(0), 2 * np.log(np.diag(low)).sum()
             out[:, c] = np.log(max(w, 1e-300)) - 0.5 * (f * np.log(2 * np.pi) + log_det + q)
         return out
 
@@ -51,6 +52,11 @@ class Mixture:
         return p / p.sum(1, keepdims=True)
 
 
+def _regular(s: np.ndarray, floor: float) -> np.ndarray:
+    """A positive definite covariance: a variance has a floor, a matrix a ridge of its size."""
+    return np.maximum(s, floor) if len(s) == 1 else s + floor * np.eye(len(s))
+
+
 def fit_mixture(x: np.ndarray, w: np.ndarray, k: int = 2, tol: float = 1e-6, max_iter: int = 100, floor: float = FLOOR) -> Mixture:
     """Deterministic EM: means start evenly between the smallest and the largest value, all with the pooled variance.
 
@@ -64,7 +70,7 @@ def fit_mixture(x: np.ndarray, w: np.ndarray, k: int = 2, tol: float = 1e-6, max
     f, total = z.shape[1], w.sum()
     centre = w @ z / total
     pooled = np.einsum("p,pi,pj->ij", w, z - centre, z - centre) / total if f > 1 else np.array([[w @ (z[:, 0] - centre[0]) ** 2 / total]])
-    pooled = pooled + np.diag(np.maximum(0, floor - np.diag(pooled)))
+    pooled = _regular(pooled, floor)
     means = np.linspace(0, 1, k)[:, None] * np.ones(f)
     model = Mixture(np.full(k, 1 / k), means, np.repeat(pooled[None], k, 0), low, high, history=[])
     before = -np.inf
@@ -83,12 +89,7 @@ def fit_mixture(x: np.ndarray, w: np.ndarray, k: int = 2, tol: float = 1e-6, max
             m = r[:, c] @ z / mass[c]
             d = z - m
             s = np.einsum("p,pi,pj->ij", r[:, c], d, d) / mass[c]
-            s[np.diag_indices(f)] = np.maximum(np.diag(s), floor)
-            if f > 1:  # keep it positive definite
-                bound = 0.999 * np.sqrt(np.outer(np.diag(s), np.diag(s)))
-                off = ~np.eye(f, dtype=bool)
-                s[off] = np.clip(s, -bound, bound)[off]
-            model.means[c], model.covariances[c] = m, s
+            model.means[c], model.covariances[c] = m, _regular(s, floor)
         model.iterations = t
         if tol and model.log_likelihood - before < tol and t > 1:
             break
@@ -119,31 +120,36 @@ def choose_k(x: np.ndarray, w: np.ndarray, most: int = 5) -> int:
     return min(range(2, max(2, min(most, distinct)) + 1), key=lambda k: bic(fit_mixture(x, w, k), float(np.sum(w))))
 
 
-def level_em(points: DataFrame, rounds: int, floor: float = FLOOR) -> DataFrame:
-    """EM with two components for every cluster of a level at once: points cluster, x (in [0, 1]), cnt -> cluster, w1, m1, v1, m2, v2.
+def level_em(points: DataFrame, rounds: int, tol: float = 0.0, floor: float = FLOOR) -> DataFrame:
+    """EM with two components for every cluster of a level at once: points cluster, x (in [0, 1]), cnt -> cluster, w1, m1, v1, m2, v2, it (rounds).
 
     Each round is one aggregation by cluster; a task sends one partial row for each cluster, so a cluster that holds most points is
-    spread over all tasks. Lineage is cut every five rounds by a table in the shared folder.
+    spread over all tasks. A cluster whose mean log-likelihood gains less than tol keeps its mixture, as in fit_mixture(). Lineage is cut every five rounds by a table in the shared folder.
     """
     x, c = F.col("x"), F.col("cnt").cast("double")
     first = points.groupBy("cluster").agg(F.sum(c).alias("n"), F.sum(c * x).alias("sx"), F.sum(c * x * x).alias("sxx"))
     pooled = F.greatest(F.lit(floor), F.col("sxx") / F.col("n") - F.pow(F.col("sx") / F.col("n"), F.lit(2.0)))
-    state = first.select("cluster", F.lit(0.5).alias("w1"), F.lit(0.0).alias("m1"), pooled.alias("v1"), F.lit(1.0).alias("m2"), pooled.alias("v2"))
-    for t in range(rounds):
+    state = first.select("cluster", F.lit(0.5).alias("w1"), F.lit(0.0).alias("m1"), pooled.alias("v1"), F.lit(1.0).alias("m2"), pooled.alias("v2"), F.lit(-1e300).alias("ll"), F.lit(False).alias("done"), F.lit(0).alias("it"))
+    kept = ["w1", "m1", "v1", "m2", "v2", "ll", "done", "it"]
+    for t in range(1, rounds + 1):
         near = F.ln("w1") + gaussian_log_density(x, F.col("m1"), F.col("v1"))
         far = F.ln(1 - F.col("w1")) + gaussian_log_density(x, F.col("m2"), F.col("v2"))
-        r = 1 / (1 + F.exp(far - near))
-        both = points.join(state, "cluster").withColumn("r", r)
-        sums = [F.sum(c).alias("n")]
+        both = points.join(state, "cluster").withColumn("near", near).withColumn("far", far).withColumn("r", 1 / (1 + F.exp(F.col("far") - F.col("near"))))
+        gain = F.sum(c * (F.greatest("near", "far") + F.log1p(F.exp(-F.abs(F.col("near") - F.col("far"))))))
+        sums = [F.sum(c).alias("n"), gain.alias("gain")]
         for name, share in (("1", F.col("r")), ("2", 1 - F.col("r"))):
             sums += [F.sum(c * share).alias("n" + name), F.sum(c * share * x).alias("sx" + name), F.sum(c * share * x * x).alias("sxx" + name)]
-        part = both.groupBy("cluster").agg(*sums)
+        part = both.groupBy("cluster", *kept).agg(*sums)
         mean = lambda k: F.col(f"sx{k}") / F.greatest(F.col(f"n{k}"), F.lit(1e-300))
         spread = lambda k: F.greatest(F.lit(floor), F.col(f"sxx{k}") / F.greatest(F.col(f"n{k}"), F.lit(1e-300)) - mean(k) * mean(k))
-        state = part.select("cluster", (F.col("n1") / F.col("n")).alias("w1"), mean("1").alias("m1"), spread("1").alias("v1"), mean("2").alias("m2"), spread("2").alias("v2"))
-        if t % 5 == 4:
+        now = F.col("gain") / F.col("n")
+        new = {"w1": F.col("n1") / F.col("n"), "m1": mean("1"), "v1": spread("1"), "m2": mean("2"), "v2": spread("2"), "ll": now, "done": F.lit(bool(tol and t > 1)) & (now - F.col("ll") < tol), "it": F.col("it") + 1}
+        state = part.select("cluster", *[F.when(F.col("done"), F.col(k)).otherwise(v).alias(k) for k, v in new.items()])
+        if t % 5 == 0 and t < rounds:
             state = cut(state)
-    return state
+            if tol and state.where(~F.col("done")).isEmpty():
+                break
+    return state.select("cluster", "w1", "m1", "v1", "m2", "v2", "it")
 
 
 def mllib_mixture(values: DataFrame, k: int = 2, seed: int = 1):
