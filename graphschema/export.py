@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from .model import DiscoveryResult, PropertyGraph, SchemaGraph
@@ -17,14 +18,22 @@ def schema_graph(g: PropertyGraph, result: DiscoveryResult, mode: str = "observe
     return SchemaGraph(node_types(result), subtype_edges(result), edgetypes.edge_types(edgetypes.edge_signatures(g), result, mode), datatypes.type_keys(result, g.key_types))
 
 
+def _few(df: DataFrame) -> list[Row]:
+    """All rows; more than LIMIT are an error, as a text of them would serve nobody and fill the driver: write the tables themselves instead."""
+    rows = df.limit(LIMIT + 1).collect()
+    if len(rows) > LIMIT:
+        raise ValueError(f"more than {LIMIT} rows; write the schema's tables instead")
+    return rows
+
+
 def to_dict(schema: SchemaGraph, delta_as_optional: bool = False) -> dict:
     """delta_as_optional: a subtype lists what it adds among its optional keys, and its mandatory keys are those it inherits."""
-    rows = schema.node_types.orderBy("type_id").limit(LIMIT).collect()
+    rows = _few(schema.node_types.orderBy("type_id"))
     up: dict[str, list[str]] = {}
-    for r in schema.subtype_edges.orderBy("child", "parent").collect():
+    for r in _few(schema.subtype_edges.orderBy("child", "parent")):
         up.setdefault(r.child, []).append(r.parent)
     kinds: dict[str, dict[str, str]] = {}
-    for r in schema.type_keys.collect() if schema.type_keys is not None else []:
+    for r in _few(schema.type_keys) if schema.type_keys is not None else []:
         kinds.setdefault(r.type_id, {})[r.key] = r.dtype
     types = []
     for r in rows:
@@ -34,7 +43,7 @@ def to_dict(schema: SchemaGraph, delta_as_optional: bool = False) -> dict:
         types.append({"id": r.type_id, "labels": list(r.labels), "mandatory": mandatory, "optional": optional, "extends": up.get(r.type_id, []), "count": r.cnt, "dtypes": kinds.get(r.type_id, {})})
     edges = []
     if schema.edge_types is not None:
-        edges = [{"labels": list(r.labels), "from": r.src_type, "to": r.dst_type, "mandatory": list(r.mandatory), "optional": list(r.optional), "count": r.cnt} for r in schema.edge_types.orderBy(F.concat_ws(",", "labels"), "src_type", "dst_type").limit(LIMIT).collect()]
+        edges = [{"labels": list(r.labels), "from": r.src_type, "to": r.dst_type, "mandatory": list(r.mandatory), "optional": list(r.optional), "count": r.cnt} for r in _few(schema.edge_types.orderBy(F.concat_ws(",", "labels"), "src_type", "dst_type"))]
     return {"node_types": types, "edge_types": edges}
 
 

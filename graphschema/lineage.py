@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_written: list[tuple[SparkSession, str]] = []
+
 
 def shared_folder(spark: SparkSession) -> str:
     """spark.checkpoint.dir; a temporary folder of its own only for local masters (tests)."""
@@ -18,8 +21,29 @@ def shared_folder(spark: SparkSession) -> str:
     return "file://" + tempfile.gettempdir().rstrip("/") + "/graphschema-lineage"
 
 
+def scratch(spark: SparkSession, tag: str) -> str:
+    """A fresh folder name in the shared folder; deleted when the driver's Python ends, or by release()."""
+    if not _written:
+        atexit.register(release)
+    path = f"{shared_folder(spark)}/{tag}-{uuid.uuid4().hex}"
+    _written.append((spark, path))
+    return path
+
+
+def release() -> None:
+    """Deletes all tables of scratch(); frames read from them are then invalid."""
+    while _written:
+        spark, path = _written.pop()
+        try:
+            if spark.sparkContext._jsc is not None:
+                where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+                where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+        except Exception:  # the JVM may be gone at exit
+            return
+
+
 def cut(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
-    path = f"{shared_folder(spark)}/step-{uuid.uuid4().hex}"
+    path = scratch(spark, "step")
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

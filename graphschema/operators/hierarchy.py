@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -43,6 +45,16 @@ def subtype_edges(result: DiscoveryResult) -> DataFrame:
     return both.where("child <> parent").select("child", "parent").distinct()
 
 
+def leaf_types(result: DiscoveryResult) -> DataFrame:
+    """Node types that no type extends."""
+    return node_types(result).join(subtype_edges(result).select(F.col("parent").alias("type_id")), "type_id", "left_anti")
+
+
+def cluster_tree(result: DiscoveryResult) -> DataFrame:
+    """The tree as split, nothing collapsed: a row for each cluster of each root, also where its type equals its parent's or another root's."""
+    return typed_clusters(result).select("root", "cluster_id", "parent_id", "type_id", "depth", "n_sigs", "cnt", "reason")
+
+
 def root_links(result: DiscoveryResult) -> DataFrame:
     """child, parent between top types of roots whose label sets include each other: what roots that never split would otherwise not show."""
     tops = typed_clusters(result).where("parent_id is null").select("type_id", "labels_common", "keys_all").distinct()
@@ -51,19 +63,26 @@ def root_links(result: DiscoveryResult) -> DataFrame:
     return a.join(b, wider).select(F.col("a_type_id").alias("child"), F.col("b_type_id").alias("parent"))
 
 
+def _view(edges: DataFrame) -> str:
+    """A view of its own for every caller, so that lazy results live side by side."""
+    name = f"subtypes_{uuid.uuid4().hex}"
+    cut(edges.select("child", "parent")).createOrReplaceTempView(name)
+    return name
+
+
 def depth_of(edges: DataFrame) -> DataFrame:
     """depth: edges on the longest chain, by a recursive query over a written table: the recursion reads it once a level."""
-    cut(edges.select("child", "parent")).createOrReplaceTempView("_subtypes")
+    name = _view(edges)
     return edges.sparkSession.sql(
-        "WITH RECURSIVE walk(node, d) AS (SELECT DISTINCT parent, 0 FROM _subtypes UNION ALL SELECT s.child, d + 1 FROM walk JOIN _subtypes s ON s.parent = walk.node) SELECT cast(coalesce(max(d), 0) AS bigint) AS depth FROM walk"
+        f"WITH RECURSIVE walk(node, d) AS (SELECT DISTINCT parent, 0 FROM {name} UNION ALL SELECT s.child, d + 1 FROM walk JOIN {name} s ON s.parent = walk.node) SELECT cast(coalesce(max(d), 0) AS bigint) AS depth FROM walk"
     )
 
 
 def ancestors(edges: DataFrame) -> DataFrame:
     """type, ancestor: the transitive closure."""
-    cut(edges.select("child", "parent")).createOrReplaceTempView("_subtypes")
+    name = _view(edges)
     return edges.sparkSession.sql(
-        "WITH RECURSIVE up(node, above) AS (SELECT child, parent FROM _subtypes UNION ALL SELECT up.node, s.parent FROM up JOIN _subtypes s ON s.child = up.above) SELECT DISTINCT node AS type, above AS ancestor FROM up"
+        f"WITH RECURSIVE up(node, above) AS (SELECT child, parent FROM {name} UNION ALL SELECT up.node, s.parent FROM up JOIN {name} s ON s.child = up.above) SELECT DISTINCT node AS type, above AS ancestor FROM up"
     )
 
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -63,6 +64,16 @@ def mutual_info(ct: DataFrame) -> DataFrame:
     return both.withColumn("nmi", F.when(mean > 0, F.col("mi") / mean).otherwise(F.lit(1.0)))
 
 
+_FACTORIALS = np.array([math.lgamma(k + 1) for k in range(64)])
+
+
+def log_factorial(n: np.ndarray) -> np.ndarray:
+    """ln n! of whole numbers: a table, and from 64 on the asymptotic series, whose error is under 1e-13 there."""
+    x = np.maximum(n, 1.0)
+    series = x * np.log(x) - x + 0.5 * np.log(2 * np.pi * x) + 1 / (12 * x) - 1 / (360 * x**3) + 1 / (1260 * x**5)
+    return np.where(n < 64, _FACTORIALS[np.minimum(n, 63).astype(np.int64)], series)
+
+
 def expected_cell(a: int, b: int, total: int, exact_limit: int = 1_000_000) -> float:
     """Expected contribution to MI of a row of a and a column of b nodes under the hypergeometric law; beyond exact_limit terms only
     those within 12 standard deviations of the mean count."""
@@ -71,13 +82,12 @@ def expected_cell(a: int, b: int, total: int, exact_limit: int = 1_000_000) -> f
         mean = a * b / total
         sd = math.sqrt(max(1e-9, mean * (1 - a / total) * (total - b) / max(1, total - 1)))
         low, high = max(low, int(mean - 12 * sd)), min(high, int(mean + 12 * sd) + 1)
-    lg = math.lgamma
-    fixed = lg(a + 1) + lg(b + 1) + lg(total - a + 1) + lg(total - b + 1) - lg(total + 1)
-    out = 0.0
-    for n in range(low, high + 1):
-        p = math.exp(fixed - lg(n + 1) - lg(a - n + 1) - lg(b - n + 1) - lg(total - a - b + n + 1))
-        out += n / total * math.log(total * n / (a * b)) * p
-    return out
+    n = np.arange(low, high + 1, dtype=np.float64)
+    if not len(n):
+        return 0.0
+    fixed = float(log_factorial(np.array([a, b, total - a, total - b, total], float)) @ np.array([1, 1, 1, 1, -1.0]))
+    p = np.exp(fixed - log_factorial(n) - log_factorial(a - n) - log_factorial(b - n) - log_factorial(total - a - b + n))
+    return float((n / total * np.log(total * n / (float(a) * b)) * p).sum())
 
 
 def expected_mutual_info(ct: DataFrame) -> DataFrame:

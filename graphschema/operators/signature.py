@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..lineage import cut
 from ..model import PropertyGraph
 
 UNLABELLED = "<unlabelled>"
@@ -20,6 +23,11 @@ def signatures(g: PropertyGraph) -> DataFrame:
     return g.nodes.groupBy("labels", "keys").agg(F.count("*").alias("cnt")).select(signature_id().alias("sig_id"), "labels", "keys", "cnt")
 
 
+def kept_nodes(g: PropertyGraph) -> PropertyGraph:
+    """The graph with its nodes written once (ids and two sets): for runs that need the histogram and joins of single nodes, so sources are scanned once."""
+    return replace(g, nodes=cut(g.nodes))
+
+
 def checked(sig: DataFrame) -> DataFrame:
     """The histogram, cached; raises if two signatures share an id (then ids must come from a longer hash)."""
     sig = sig.cache()

@@ -112,3 +112,8 @@ def drain(stream: DataFrame, name: str, mode: str, checkpoint: str | None = None
     q = writer.start()
     q.awaitTermination()
     return q
+
+
+def dropped_rows(query: StreamingQuery) -> int:
+    """Rows that came after the watermark, as the progress of all its batches counts them."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])

@@ -3,12 +3,11 @@
 from __future__ import annotations
 
 import time
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .lineage import shared_folder
+from .lineage import scratch
 from .model import PropertyGraph
 from .operators import discover as D
 from .operators.baselines import inference as B
@@ -58,7 +57,7 @@ def time_baseline(spark: SparkSession, g: PropertyGraph, runs: int = 1, folder:
     out = []
     for run in range(runs):
         t = StageTimer()
-        path = folder or f"{shared_folder(spark)}/dump-{uuid.uuid4().hex}"
+        path = folder or scratch(spark, "dump")
         back = t.run("pre-processing", lambda: B.json_round_trip(spark, g, path))
         sig = t.run("inference", lambda: _kept(signatures(back)))
         t.run("inference", lambda: (force(B.keyset_types(sig)), force(B.inclusions(B.keyset_types(sig), "keys")), force(B.edge_types_by(edge_signatures(back), sig, "keys", True))))
