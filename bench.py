@@ -15,7 +15,7 @@ sys.path.insert(0, str(Path(__file__).resolve().parent))
 from graphschema.operators import discover as D  # noqa: E402
 from graphschema.operators.edgetypes import edge_signatures, edge_types  # noqa: E402
 from graphschema.operators.hierarchy import assign, node_types, subtype_edges  # noqa: E402
-from graphschema.operators.signature import signatures  # noqa: E402
+from graphschema.operators.signature import kept_nodes, signatures  # noqa: E402
 from graphschema.plans.graph_queries import characteristics, quality  # noqa: E402
 from graphschema.sources.graphs import GRAPHS_IN_ORDER, graph  # noqa: E402
 
@@ -32,12 +32,12 @@ def discovery(spark: SparkSession, folder: str, g: str) -> None:
 
 
 def edges(spark: SparkSession, folder: str, g: str) -> None:
-    whole = graph(spark, folder, g)
+    whole = kept_nodes(graph(spark, folder, g))
     forced(edge_types(edge_signatures(whole), D.discover(whole)))
 
 
 def assignment(spark: SparkSession, folder: str, g: str) -> None:
-    whole = graph(spark, folder, g)
+    whole = kept_nodes(graph(spark, folder, g))
     forced(assign(whole, D.discover(whole)))
 
 

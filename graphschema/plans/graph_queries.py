@@ -4,17 +4,20 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.sets import text
+from ..functions.sets import dice, text
+from ..lineage import cut
 from ..operators import discover as D
 from ..operators import edgetypes, metrics, profile
 from ..operators.baselines import density
 from ..operators.baselines import inference as B
-from ..operators.hierarchy import assign, node_types, signature_types, subtype_edges
+from ..operators.datatypes import type_keys
+from ..operators.hierarchy import assign, cluster_tree, leaf_types, node_types, signature_types, subtype_edges
 from ..operators.mixture import fit_mixture
-from ..operators.signature import checked, root_clusters, signatures
+from ..operators.signature import checked, kept_nodes, root_clusters, signatures
 from ..sources.graphs import graph
 from . import oracle as O
 
@@ -48,7 +51,7 @@ def partitions(sig: DataFrame) -> DataFrame:
 
 def characteristics(spark: SparkSession, folder: str, g: str, by: str) -> DataFrame:
     """Structure that the label-set or key-set baseline finds: edge types have edge keys and key sets, or labels alone."""
-    whole = graph(spark, folder, g)
+    whole = kept_nodes(graph(spark, folder, g))
     sig = checked(signatures(whole))
     types = B.labelset_types(sig) if by == "labels" else B.keyset_types(sig)
     edges = B.edge_types_by(edgetypes.edge_signatures(whole), sig, by, with_keys=by == "keys")
@@ -56,7 +59,7 @@ def characteristics(spark: SparkSession, folder: str, g: str, by: str) -> DataFr
 
 
 def discovered_characteristics(spark: SparkSession, folder: str, g: str, **options) -> DataFrame:
-    whole = graph(spark, folder, g)
+    whole = kept_nodes(graph(spark, folder, g))
     result = D.discover(whole, **options)
     return metrics.schema_characteristics(node_types(result), subtype_edges(result), edgetypes.edge_types(edgetypes.edge_signatures(whole), result))
 
@@ -68,12 +71,12 @@ def quality(spark: SparkSession, folder: str, g: str, **options) -> DataFrame:
     sig = result.signatures
     own = signature_types(result).select("sig_id", F.col("type_id").alias("cluster")).join(sig.select("sig_id", "cnt"), "sig_id")
     other = density.hdbscan(sig).select("sig_id", F.col("cluster").cast("string").alias("cluster"))
-    ct = metrics.contingency(own, other)
+    ct = cut(metrics.contingency(own, other))
     rows = [metrics.adjusted_rand(ct).select(F.lit("hdbscan").alias("reference"), F.lit("ari").alias("measure"), "value"), metrics.adjusted_mutual_info(ct).select(F.lit("hdbscan").alias("reference"), F.lit("ami").alias("measure"), "value")]
     leaves = node_types(result).where("has_instances").select("labels", F.col("mandatory").alias("keys"))
     prf = metrics.type_prf(leaves, sig)
     rows.append(prf.select(F.lit("truth").alias("reference"), F.expr("stack(3, 'precision', precision, 'recall', recall, 'f1', f1) as (measure, value)")).withColumn("value", F.lit(None).cast("double") if g == "g4" else F.col("value")))
-    truth = metrics.contingency(own, sig.select("sig_id", F.col("sig_id").cast("string").alias("cluster")))
+    truth = cut(metrics.contingency(own, sig.select("sig_id", F.col("sig_id").cast("string").alias("cluster"))))
     rows.append(metrics.adjusted_rand(truth).select(F.lit("signatures").alias("reference"), F.lit("ari").alias("measure"), "value"))
     out = rows[0]
     for x in rows[1:]:
@@ -173,23 +176,44 @@ em AS (SELECT sum(ka * kb * m / t * ln(t * m / (na * nb)) * exp(lgamma(na + 1) +
         )
         card = "SELECT o.edge_label, min_out, max_out, min_in, max_in FROM (SELECT label AS edge_label, min(n)::BIGINT AS min_out, max(n)::BIGINT AS max_out FROM (SELECT label, src, count(*) AS n FROM e GROUP BY label, src) GROUP BY label) o JOIN (SELECT label AS edge_label, min(n)::BIGINT AS min_in, max(n)::BIGINT AS max_in FROM (SELECT label, dst, count(*) AS n FROM e GROUP BY label, dst) GROUP BY label) i ON o.edge_label = i.edge_label"
         add(f"edge_cardinality_{g}", lambda s, d: edgetypes.edge_cardinality(graph(s, d, g)), f"WITH {O.edges(g)} {card}")
-    add(f"discover_{g}", lambda s, d: _types(D.discover(graph(s, d, g))))
+    add(f"discover_{g}", lambda s, d: _types(D.discover(graph(s, d, g))), O.discovery(g) + O.TYPES)
     add(f"discover_auto_exact_{g}", lambda s, d: _types(D.discover(graph(s, d, g), n_policy="auto", exact_leaf=True)))
-    add(f"discover_subtypes_{g}", lambda s, d: subtype_edges(D.discover(graph(s, d, g))))
-    add(f"discover_counters_{g}", lambda s, d: D.counters(D.discover(graph(s, d, g))))
-    add(f"schema_characteristics_discovered_{g}", lambda s, d: discovered_characteristics(s, d, g))
+    add(f"discover_subtypes_{g}", lambda s, d: subtype_edges(D.discover(graph(s, d, g))), O.discovery(g) + O.SUBTYPES)
+    add(f"discover_counters_{g}", lambda s, d: D.counters(D.discover(graph(s, d, g))), O.discovery(g) + O.COUNTERS.format(n=N))
+    add(f"type_prf_discovered_{g}", lambda s, d: _accuracy(D.discover(graph(s, d, g))), O.discovery(g) + O.ACCURACY + " SELECT round(precision, 6) AS precision, round(recall, 6) AS recall, round(f1, 6) AS f1 FROM pr")
+    add(f"schema_characteristics_discovered_{g}", lambda s, d: discovered_characteristics(s, d, g), O.discovered_structure(g))
+    add(f"leaf_types_{g}", lambda s, d: leaf_types(D.discover(graph(s, d, g))).select("type_id", "cnt"), O.discovery(g) + " SELECT tid AS type_id, cnt FROM tn WHERE tid NOT IN (SELECT parent FROM su)")
+    add(f"cluster_tree_{g}", lambda s, d: cluster_tree(D.discover(graph(s, d, g))).select("root", "type_id", "depth", "n_sigs", "cnt", (F.col("reason") == "split").alias("is_split")), O.discovery(g) + " SELECT root, tid AS type_id, depth, n_sigs::INT AS n_sigs, cnt, split AS is_split FROM cs")
+    presence = " , ip AS (SELECT DISTINCT tid, cl.lt, cl.kt, cl.keys, cl.cnt FROM cl JOIN cs ON cl.path = cs.path), it AS (SELECT tid, sum(cnt) AS total FROM ip GROUP BY tid) SELECT ip.tid AS type_id, key, round(sum(cnt) / any_value(total), 6) AS presence FROM (SELECT tid, cnt, unnest(keys) AS key FROM ip) ip JOIN it ON ip.tid = it.tid GROUP BY ip.tid, key"
+    add(f"type_keys_{g}", lambda s, d: _presence(s, d, g), O.discovery(g) + presence)
+    if g != "g4":
+        ends = " UNION ALL ".join(f"SELECT label, '{side}' AS side, {c} AS node_id FROM e" for side, c in (("out", "src"), ("in", "dst")))
+        add(
+            f"end_cardinality_{g}",
+            lambda s, d: edgetypes.end_cardinality(kept_nodes(graph(s, d, g))),
+            f"WITH {O.nodes(g)}, {O.edges(g)}, i AS (SELECT node_id, array_to_string(labels, ',') AS l FROM n), x AS ({ends}), p AS (SELECT label, side, node_id, count(*) AS c FROM x GROUP BY ALL), t AS (SELECT l, count(*) AS nodes FROM i GROUP BY l) "
+            "SELECT label AS edge_label, side, i.l AS node_labels, CASE WHEN count(*) < any_value(nodes) THEN 0 ELSE min(c) END::BIGINT AS least, max(c)::BIGINT AS most FROM p JOIN i ON p.node_id = i.node_id JOIN t ON i.l = t.l GROUP BY label, side, i.l",
+        )
     add(f"hdbscan_{g}", lambda s, d: density.hdbscan(sig(s, d)))
     add(f"quality_literal_{g}", lambda s, d: quality(s, d, g))
     add(f"quality_auto_exact_{g}", lambda s, d: quality(s, d, g, n_policy="auto", exact_leaf=True))
     add(f"compare_keyset_labelset_{g}", lambda s, d: metrics.compare_schemas(characteristics(s, d, g, "keys"), characteristics(s, d, g, "labels")), _ratios(g))
-    add(f"compare_discovered_keyset_{g}", lambda s, d: metrics.compare_schemas(discovered_characteristics(s, d, g), characteristics(s, d, g, "keys")))
+    add(f"compare_discovered_keyset_{g}", lambda s, d: metrics.compare_schemas(discovered_characteristics(s, d, g), characteristics(s, d, g, "keys")), _ratios(g, "discovered", "keyset"))
+
 
+def _ratios(g: str, a: str = "keyset", b: str = "labelset") -> str:
+    one = lambda by: ORACLE[f"schema_characteristics_{by}_{g}"]
+    return f"SELECT metric, a, b, CASE WHEN b <> 0 THEN a / b END AS ratio FROM (SELECT unnest(['node_types', 'edge_types', 'subtype_edges', 'depth']) AS metric, unnest([x.node_types, x.edge_types, x.subtype_edges, x.depth]) AS a, unnest([y.node_types, y.edge_types, y.subtype_edges, y.depth]) AS b FROM ({one(a)}) x, ({one(b)}) y)"
 
-def _ratios(g: str) -> str:
-    def one(by: str, col: str) -> str:
-        return ORACLE[f"schema_characteristics_{by}_{g}"].removeprefix("WITH RECURSIVE ")
 
-    return f"SELECT metric, a, b, CASE WHEN b <> 0 THEN a / b END AS ratio FROM (SELECT unnest(['node_types', 'edge_types', 'subtype_edges', 'depth']) AS metric, unnest([x.node_types, x.edge_types, x.subtype_edges, x.depth]) AS a, unnest([y.node_types, y.edge_types, y.subtype_edges, y.depth]) AS b FROM (WITH RECURSIVE {one('keyset', 'keys')}) x, (WITH RECURSIVE {one('labelset', 'labels')}) y)"
+def _presence(spark: SparkSession, folder: str, g: str) -> DataFrame:
+    whole = graph(spark, folder, g)
+    return type_keys(D.discover(whole), whole.key_types).select("type_id", "key", sixth("presence"))
+
+
+def _accuracy(result) -> DataFrame:
+    found = node_types(result).where("has_instances").select("labels", F.col("mandatory").alias("keys"))
+    return metrics.type_prf(found, result.signatures).select(sixth("precision"), sixth("recall"), sixth("f1"))
 
 
 def lt_():
@@ -229,15 +253,16 @@ def _g1_subtypes(spark: SparkSession, folder: str) -> DataFrame:
     return e.select("child_keys", "parent_keys")
 
 
-def _g1_assigned(spark: SparkSession, folder: str) -> DataFrame:
-    g = graph(spark, folder, "g1")
+def _g1_assigned(spark: SparkSession, folder: str, how: str = "hard") -> DataFrame:
+    g = kept_nodes(graph(spark, folder, "g1"))
     result = D.discover(g)
     names = F.broadcast(node_types(result).select("type_id", lt_(), text("mandatory").alias("keys")))
-    return assign(g, result).join(names, "type_id").select("node_id", F.col("labels").alias("type_labels"), F.col("keys").alias("type_keys"))
+    more = [F.round("weight", 3).alias("weight")] if how == "soft" else []
+    return assign(g, result, how).join(names, "type_id").select("node_id", F.col("labels").alias("type_labels"), F.col("keys").alias("type_keys"), *more)
 
 
 def _g1_edge_types(spark: SparkSession, folder: str, mode: str) -> DataFrame:
-    g = graph(spark, folder, "g1")
+    g = kept_nodes(graph(spark, folder, "g1"))
     result = D.discover(g)
     t = node_types(result).select("type_id", F.concat_ws("|", text("labels"), text("mandatory")).alias("name"))
     e = edgetypes.edge_types(edgetypes.edge_signatures(g), result, mode)
@@ -251,14 +276,32 @@ for _g in GRAPHS:
 _nested = f"WITH {O.histogram('g1')}, u AS (SELECT a.lt, a.kt, a.keys AS own, b.keys AS other, b.cnt FROM s a JOIN s b ON a.lt = b.lt AND len(list_intersect(a.keys, b.keys)) = len(a.keys)) "
 add("types_g1", _g1_types, _nested + "SELECT lt AS labels, kt AS mandatory, array_to_string(list_sort(list_filter(list_distinct(flatten(list(other))), lambda x: NOT list_contains(own, x))), ',') AS optional, sum(cnt)::BIGINT AS cnt FROM u GROUP BY lt, kt, own")
 add("subtype_edges_g1", _g1_subtypes, f"WITH {O.histogram('g1')} SELECT a.kt AS child_keys, b.kt AS parent_keys FROM s a JOIN s b ON a.lt = b.lt AND len(b.keys) < len(a.keys) AND len(list_intersect(a.keys, b.keys)) = len(b.keys)")
+add("assign_soft_g1", lambda s, d: _g1_assigned(s, d, "soft"), f"WITH {O.nodes('g1')} SELECT node_id, array_to_string(labels, ',') AS type_labels, array_to_string(keys, ',') AS type_keys, 1.0::DOUBLE AS weight FROM n")
 add("assign_hard_g1", _g1_assigned, f"WITH {O.nodes('g1')} SELECT node_id, array_to_string(labels, ',') AS type_labels, array_to_string(keys, ',') AS type_keys FROM n")
 _ends = f"WITH {O.nodes('g1')}, {O.edges('g1')}, i AS (SELECT node_id, array_to_string(labels, ',') AS l, array_to_string(labels, ',') || '|' || array_to_string(keys, ',') AS name, array_to_string(keys, ',') AS k, len(keys) AS w FROM n), base AS (SELECT l, arg_min(name, w) AS top FROM i GROUP BY l) "
 add("edge_types_observed_g1", lambda s, d: _g1_edge_types(s, d, "observed"), _ends + "SELECT a.name AS src, label AS edge_label, b.name AS dst, count(*)::BIGINT AS cnt FROM e JOIN i a ON e.src = a.node_id JOIN i b ON e.dst = b.node_id GROUP BY ALL")
-add("edge_types_inherited_g1", lambda s, d: _g1_edge_types(s, d, "inherited"), _ends + "SELECT x.top AS src, label AS edge_label, y.top AS dst, count(*)::BIGINT AS cnt FROM e JOIN i a ON e.src = a.node_id JOIN i b ON e.dst = b.node_id JOIN base x ON a.l = x.l JOIN base y ON b.l = y.l GROUP BY ALL")
+_up = lambda side: f"{side}_up AS (SELECT label, i.l, CASE WHEN count(DISTINCT i.name) = 1 THEN min(i.name) ELSE min(base.top) END AS up FROM e JOIN i ON e.{side} = i.node_id JOIN base ON i.l = base.l GROUP BY label, i.l)"
+add("edge_types_inherited_g1", lambda s, d: _g1_edge_types(s, d, "inherited"), _ends.rstrip() + f", {_up('src')}, {_up('dst')} SELECT x.up AS src, e.label AS edge_label, y.up AS dst, count(*)::BIGINT AS cnt FROM e JOIN i a ON e.src = a.node_id JOIN i b ON e.dst = b.node_id JOIN src_up x ON a.l = x.l AND x.label = e.label JOIN dst_up y ON b.l = y.l AND y.label = e.label GROUP BY ALL")
 _trace = "WITH RECURSIVE " + O.similarities("g2", 3) + O.em(ROUNDS)
 add("em_rounds_secure_pages", lambda s, d: em_trace(s, signatures(graph(s, d, "g2")), "Secure", 3, ROUNDS), _trace + " SELECT i AS round, round(w1, 6) AS w1, round(m1, 6) AS mu1, round(v1, 6) AS var1, round(m2, 6) AS mu2, round(v2, 6) AS var2 FROM em WHERE root = 'Secure' AND i > 0")
 
 
+def em_trace_2d(spark: SparkSession, sig: DataFrame, root: str, n: int, rounds: int) -> DataFrame:
+    """The two-component mixture over both similarities, of labels and of keys, after every round."""
+    clusters = root_clusters(sig).where(F.col("root") == root)
+    both = clusters.join(profile.reference_type(clusters, n), "root").select(F.round(dice(F.col("labels"), F.col("ref_labels")), 12).alias("a"), F.round(dice(F.col("keys"), F.col("ref_keys")), 12).alias("b"), "cnt")
+    rows = both.groupBy("a", "b").agg(F.sum("cnt").alias("w")).orderBy("a", "b").collect()  # one row a pair of similarities
+    x, w = np.array([(r.a, r.b) for r in rows], float), [r.w for r in rows]
+    out = []
+    for t in range(1, rounds + 1):
+        m = fit_mixture(x, w, 2, 0.0, t)
+        out.append((t, *[round(float(v), 5) for v in (m.weights[0], *m.means[0], *m.covariances[0].flat, *m.means[1], *m.covariances[1].flat)]))
+    return spark.createDataFrame(out, "round int, w1 double, ma1 double, mb1 double, saa1 double, sab1 double, sba1 double, sbb1 double, ma2 double, mb2 double, saa2 double, sab2 double, sba2 double, sbb2 double")
+
+
+add("em_rounds_2d_g2", lambda s, d: em_trace_2d(s, signatures(graph(s, d, "g2")), "Document", 5, 20), O.em_2d("g2", "Document", 5, 20))
+
+
 def _dice_by_n(spark: SparkSession, folder: str) -> DataFrame:
     rows = root_clusters(signatures(graph(spark, folder, "g2"))).where(F.col("root").isin("Page", "Secure", "Document", "Turn"))
     out = None
@@ -283,15 +326,37 @@ def _sweep(spark: SparkSession, folder: str, g: str, name: str, values: list, **
     return out
 
 
+def _sweep_sql(g: str, name: str, values: list) -> str:
+    """The sweep's rows by the recursive SQL; options that it knows only."""
+    parts = []
+    for v in values:
+        said = {"option": name, "setting": str(v)}
+        n = v if name == "n" else N
+        parts.append(f"SELECT * FROM ({O.discovery(g, **{name: v})}{O.ACCURACY}, co AS ({O.COUNTERS.format(n=n)}) SELECT '{said['option']}' AS option, '{said['setting']}' AS setting, precision, recall, f1, clusters, fits, iterations, unresolved FROM pr, co)")
+    return " UNION ALL ".join(parts)
+
+
+def _parents(spark: SparkSession, folder: str, g: str) -> DataFrame:
+    """Types, subtype edges and depth by what the parent of two halves gets in its key slot."""
+    sig = signatures(graph(spark, folder, g)).cache()
+    out = None
+    for v in ("keys", "labels"):
+        r = D.discover(sig, parent_from=v)
+        one = metrics.schema_characteristics(node_types(r), subtype_edges(r)).select(F.lit(v).alias("setting"), "node_types", "subtype_edges", "depth")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 for _g in ("g2", "g3"):
-    add(f"sweep_n_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "n", [1, 2, 3, 4, 6, 9]))
+    add(f"sweep_n_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "n", [1, 2, 3, 4, 6, 9]), _sweep_sql(_g, "n", [1, 2, 3, 4, 6, 9]))
     add(f"sweep_k_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "k", [2, 3, 4, 5, 0]))
     add(f"sweep_similarity_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "similarity", ["dice", "jaccard", "overlap", "weighted"]))
     add(f"ablation_use_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "use", [("labels",), ("keys",), ("labels", "keys")], n_policy="auto"))
     add(f"features_2d_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "features", ["dice", "dice_split"]))
-    add(f"parent_from_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "parent_from", ["keys", "labels"]))
-    add(f"contiguous_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "contiguous", [False, True]))
-add("unlabeled_g4", lambda s, d: _sweep(s, d, "g4", "unlabeled", ["bucket", "skip"]))
+    _by_parent = " UNION ALL ".join(f"SELECT * FROM ({O.discovery(_g, parent_from=v)}{O.WALK} SELECT '{v}' AS setting, (SELECT count(*) FROM tn)::BIGINT AS node_types, (SELECT count(*) FROM su)::BIGINT AS subtype_edges, (SELECT coalesce(max(d), 0) FROM wk)::BIGINT AS depth)" for v in ("keys", "labels"))
+    add(f"parent_from_{_g}", lambda s, d, g=_g: _parents(s, d, g), _by_parent)
+    add(f"contiguous_{_g}", lambda s, d, g=_g: _sweep(s, d, g, "contiguous", [False, True]), _sweep_sql(_g, "contiguous", [False, True]))
+add("unlabeled_g4", lambda s, d: _sweep(s, d, "g4", "unlabeled", ["bucket", "skip"]), _sweep_sql("g4", "unlabeled", ["bucket", "skip"]))
 
 
 def _levels(spark: SparkSession, folder: str) -> DataFrame:

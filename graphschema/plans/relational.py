@@ -11,12 +11,13 @@ from pyspark.sql import functions as F
 
 from ..functions.sets import dice, gaussian_log_density, jaccard, log_sum_exp, overlap, subset, text
 from ..functions.types import json_type, lub_column
-from ..lineage import shared_folder
+from ..lineage import cut, scratch
 from ..operators import datatypes, edgetypes, profile
 from ..operators.baselines import inference as B
-from ..operators.hierarchy import validate
+from ..operators.discover import discover
+from ..operators.hierarchy import node_types, validate
 from ..operators.sampling import sample_nodes
-from ..operators.signature import changed_roots, merge_signatures, rare_keys_folded, root_clusters, signatures
+from ..operators.signature import changed_roots, merge_signatures, rare_keys_folded, root_clusters, signature_id, signatures
 from ..sources.files import graph_from_files, round_trip
 from ..sources.graphs import documents, graph, items
 from ..sources.mapping import table
@@ -39,7 +40,7 @@ def query(sql: str | None = None) -> Callable[[Query], Query]:
 
 
 def _scratch(s: SparkSession) -> str:
-    return f"{shared_folder(s)}/files-{uuid.uuid4().hex}"
+    return scratch(s, "files")
 
 
 def _events(s: SparkSession, d: str) -> DataFrame:
@@ -583,27 +584,34 @@ def _stream_folder(s: SparkSession, d: str, late_share: int = 0) -> str:
     return path
 
 
+def _drained(s: SparkSession, stream: DataFrame, mode: str) -> DataFrame:
+    """All that the stream gives, in a table of its own name."""
+    name = f"stream_{uuid.uuid4().hex}"
+    S.drain(stream, name, mode)
+    return s.table(name)
+
+
 @query(f"WITH {O.histogram('g3')} SELECT lt AS labels, kt AS keys, cnt FROM s WHERE list_contains(labels, 'Event')")
 def stream_signature_histogram(s, d):
     nodes = S.event_nodes(S.event_stream(s, _stream_folder(s, d), 3))
-    S.drain(S.running_histogram(nodes), "_stream_histogram", "complete")
-    return s.table("_stream_histogram").select(text("labels").alias("labels"), text("keys").alias("keys"), "cnt")
+    out = _drained(s, S.running_histogram(nodes), "complete")
+    return out.select(text("labels").alias("labels"), text("keys").alias("keys"), "cnt")
 
 
 @query()
 def stream_late_rows(s, d):
     """Rows that the watermark drops: day, cnt of what is kept."""
     nodes = S.event_nodes(S.event_stream(s, _stream_folder(s, d, 100), 1))
-    S.drain(S.windowed(nodes, "1 day", late="1 day"), "_stream_late", "append")
-    return s.table("_stream_late").groupBy("window.start").agg(F.sum("cnt").alias("cnt"))
+    out = _drained(s, S.windowed(nodes, "1 day", late="1 day"), "append")
+    return out.groupBy("window.start").agg(F.sum("cnt").alias("cnt"))
 
 
 @query(f"WITH {O.nodes('g3')} SELECT DISTINCT unnest(labels) AS root, array_to_string(keys, ',') AS keys FROM n WHERE list_contains(labels, 'Event')")
 def stream_first_seen(s, d):
     nodes = S.event_nodes(S.event_stream(s, _stream_folder(s, d), 2))
-    S.drain(S.first_seen_with_state(nodes), "_stream_first", "append")
+    out = _drained(s, S.first_seen_with_state(nodes), "append")
     names = S.event_nodes(_events(s, d)).select(F.xxhash64("labels", "keys").alias("sig_id"), text("keys").alias("keys")).distinct()
-    return s.table("_stream_first").join(names, "sig_id").select("root", "keys").distinct()
+    return out.join(names, "sig_id").select("root", "keys").distinct()
 
 
 @query("SELECT 'event:' || event_id AS node_id FROM events")
@@ -611,8 +619,8 @@ def stream_deduplicated(s, d):
     folder = _stream_folder(s, d)
     _events(s, d).where("event_id % 7 = 0").coalesce(1).write.mode("append").parquet(folder)
     nodes = S.event_nodes(S.event_stream(s, folder, 100))
-    S.drain(S.deduplicated(nodes, "60 days").select("node_id"), "_stream_dedup", "append")
-    return s.table("_stream_dedup")
+    out = _drained(s, S.deduplicated(nodes, "60 days").select("node_id"), "append")
+    return out
 
 
 @query(f"WITH {O.nodes('g3')} SELECT node_id, array_to_string(keys, ',') AS type_keys FROM n WHERE list_contains(labels, 'Event')")
@@ -621,5 +629,64 @@ def stream_static_types(s, d):
 
     types = S.event_nodes(_events(s, d)).select(signature_id().alias("sig_id"), text("keys").alias("type_id")).distinct()
     nodes = S.event_nodes(S.event_stream(s, _stream_folder(s, d), 5))
-    S.drain(S.typed(nodes, types).select("node_id", F.col("type_id").alias("type_keys")), "_stream_typed", "append")
-    return s.table("_stream_typed")
+    out = _drained(s, S.typed(nodes, types).select("node_id", F.col("type_id").alias("type_keys")), "append")
+    return out
+
+
+@query("SELECT count(*)::BIGINT AS kept_and_dropped FROM events")
+def stream_dropped_rows(s, d):
+    """Rows of closed windows, of windows still open at the end, and dropped by the watermark as the progress counts them: together all rows."""
+    nodes = S.event_nodes(S.event_stream(s, _stream_folder(s, d, 100), 1))
+    name = f"stream_{uuid.uuid4().hex}"
+    q = S.drain(nodes.withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("cnt")), name, "update")
+    dropped = S.dropped_rows(q)
+    last = s.table(name).groupBy("window").agg(F.max("cnt").alias("cnt")).agg(F.coalesce(F.sum("cnt"), F.lit(0)).alias("kept"))
+    return last.select((F.col("kept") + dropped).cast("bigint").alias("kept_and_dropped"))
+
+
+@query("SELECT count(DISTINCT event_type)::BIGINT AS roots, count(*)::BIGINT AS nodes FROM events")
+def stream_recluster(s, d):
+    """Discovery after every batch; its last result: roots besides the common one, and nodes."""
+    seen: list[DataFrame] = []
+
+    def each(histogram: DataFrame, batch: int) -> None:
+        sig = cut(histogram.select(signature_id().alias("sig_id"), "labels", "keys", "cnt"))
+        seen.append(cut(discover(sig).splits.where("depth = 0").select("root", "cnt")))
+
+    nodes = S.event_nodes(S.event_stream(s, _stream_folder(s, d), 4))
+    S.recluster(nodes, each, _scratch(s)).awaitTermination()
+    return seen[-1].agg(F.count_if(F.col("root") != "Event").alias("roots"), F.max(F.when(F.col("root") == "Event", F.col("cnt"))).alias("nodes"))
+
+
+@query("SELECT doc_id, list_filter(['quality', 'toxic'], lambda k: CASE k WHEN 'quality' THEN quality IS NOT NULL ELSE toxic IS NOT NULL END)::VARCHAR AS keys FROM (SELECT d.doc_id, quality, toxic FROM documents d LEFT JOIN labels m ON d.doc_id = m.doc_id)")
+def map_filter_null(s, d):
+    props = F.create_map(F.lit("quality"), F.col("quality"), F.lit("toxic"), F.col("toxic"))
+    kept = F.map_keys(F.map_filter(props, lambda k, v: v.isNotNull()))
+    return documents(s, d).select("doc_id", F.concat(F.lit("["), F.array_join(F.array_sort(kept), ", "), F.lit("]")).alias("keys"))
+
+
+@query("SELECT event_id, (props::JSON->>'$.k')::INT AS k, json_type(props::JSON->'$.k') IS NOT NULL AS has_k FROM events")
+def variant_key(s, d):
+    v = F.parse_json("props")
+    return _events(s, d).select("event_id", F.variant_get(v, "$.k", "int").alias("k"), F.variant_get(v, "$.k", "string").isNotNull().alias("has_k"))
+
+
+def _schema_sink(s: SparkSession, d: str, kind: str) -> DataFrame:
+    types = node_types(discover(graph(s, d, "g2"))).select("type_id", "labels", "mandatory", "optional", "cnt")
+    path = _scratch(s)
+    types.write.format(kind).save(path)
+    back = s.read.schema(types.schema).format(kind).load(path)
+    return back.select("type_id", text("labels").alias("labels"), text("mandatory").alias("mandatory"), text("optional").alias("optional"), "cnt")
+
+
+_sunk = O.discovery("g2") + " SELECT type_id, labels, mandatory, optional, cnt FROM (" + O.TYPES + ")"
+
+
+@query(_sunk)
+def sink_schema_parquet(s, d):
+    return _schema_sink(s, d, "parquet")
+
+
+@query(_sunk)
+def sink_schema_json(s, d):
+    return _schema_sink(s, d, "json")
