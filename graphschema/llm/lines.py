@@ -160,12 +160,14 @@ def matched_classes(spark: SparkSession, docs: DataFrame, classes: DataFrame, si
     pairs = materialise(spark, centre_pairs(classes, similar), "line-pairs")
     first = later_of_matches(spark, docs, classes, pairs, similar)
     discard(spark, pairs)
-    marked = classes.join(first.withColumn("matched", F.lit(1)), ["pos", "h", "line_no"], "left").select("k1", "size", F.coalesce("matched", F.lit(0)).alias("matched"), "prefix", "map_a", "map_b")
+    marked = classes.join(first.withColumn("matched", F.lit(1)), ["pos", "h", "line_no"], "left").select("k1", "size", F.coalesce("matched", F.lit(0)).alias("matched"), "prefix", "map_a", "map_b", "pos", "h", "line_no")
     marked = materialise(spark, marked, "marked")
     parts = [materialise(spark, remaining_pairs(marked, similar, k), "line-pairs") for k in range(PASSES)]
-    discard(spark, marked)
-    pairs = materialise(spark, reduce(DataFrame.unionByName, parts).distinct(), "line-pairs")
-    discard(spark, *parts)
+    # Only a line that has not been matched yet needs an earlier one.
+    known = lambda k, name: marked.select(F.col("k1").alias(k), F.struct("pos", "h", "line_no", "matched").alias(name))
+    pairs = reduce(DataFrame.unionByName, parts).distinct().join(known("k1", "x"), "k1").join(known("k1_b", "y"), "k1_b")
+    pairs = materialise(spark, pairs.where(F.greatest("x", "y")["matched"] == 0).select("k1", "k1_b").distinct(), "line-pairs")
+    discard(spark, marked, *parts)
     rest = later_of_matches(spark, docs, classes, pairs, similar)
     discard(spark, pairs)
     return first.unionByName(rest).distinct()
