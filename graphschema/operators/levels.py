@@ -47,7 +47,7 @@ def split_levels(sig: DataFrame, roots: DataFrame, options) -> DiscoveryResult:
         stuck = scored.join(two, "root", "left_anti")
         exact = stuck.where("may") if options.exact_leaf else stuck.limit(0)
         stuck = stuck.where(~F.col("may")) if options.exact_leaf else stuck
-        leaves.append(cut(stuck.select("name", "root", "sig_id", "weight", F.when(F.col("n_sigs") > 1, F.col("dice")).otherwise(1.0).alias("similarity"))))
+        leaves.append(cut(stuck.select("name", "root", "sig_id", "weight", F.when(F.col("may"), F.col("dice")).otherwise(1.0).alias("similarity"))))
         why = F.when(F.col("done").isNotNull(), F.lit("split")).when(F.col("n_sigs") == 1, F.lit("one signature")).when(F.lit(depth >= options.max_depth), F.lit("depth")).when(F.col("total") < options.min_size, F.lit("size"))
         why = why.otherwise(F.lit("exact")) if options.exact_leaf else why.when(F.col("high") - F.col("low") <= 1e-12, F.lit("equal similarities")).otherwise(F.lit("one side empty"))
         info = _clusters(active).join(span, "root").join(two.select(F.col("root").alias("done")), F.col("root") == F.col("done"), "left").join(fitted.select(F.col("cluster").alias("f_root"), "it"), F.col("root") == F.col("f_root"), "left")

@@ -66,14 +66,53 @@ def test_order_and_partitions_do_not_matter(spark, sf):
     assert a.exceptAll(b).count() == 0 and b.exceptAll(a).count() == 0
 
 
-def test_level_backend_splits_alike(spark, posts, sf):
-    from graphschema.sources.graphs import graph
+COLUMNS = ["root", "cluster_id", "parent_id", "depth", "n_sigs", "cnt", "reason", "iterations", "keys_all"]
+
+
+def same_splits(a, b):
+    rows = lambda r, cols: sorted(map(str, r.select(cols).collect()))
+    close = F.round("weight", 6).alias("weight"), F.round("similarity", 9).alias("similarity")
+    assert rows(a.splits, COLUMNS) == rows(b.splits, COLUMNS)
+    assert rows(a.members.select("root", "cluster_id", "sig_id", *close), ["*"]) == rows(b.members.select("root", "cluster_id", "sig_id", *close), ["*"])
+
+
+@pytest.mark.parametrize("option", [{"max_iter": 6}, {"exact_leaf": True, "contiguous": True, "tol": 0.05}, {"parent_from": "labels", "min_size": 30, "max_depth": 2, "tol": 0.01}])
+def test_level_backend_splits_alike(spark, option):
+    rows = [(["A"], ["a", "b"], 50), (["A"], ["a", "b", "c"], 20), (["A", "B"], ["a", "c", "d", "e"], 35), (["B"], ["d"], 10), (["B", "C"], ["d", "e", "f"], 25), (["A"], ["a", "x"], 5), (["A"], ["a", "y"], 5)]
+    sig = signatures(graph_of(spark, rows)).cache()
+    same_splits(D.discover(sig, **option), D.discover(sig, backend="level", **option))
+
+
+def test_only_large_roots_change_their_backend(spark):
+    rows = [(["A"], ["a", "b", *x], 10 + 3 * len(x)) for x in ([], ["c"], ["c", "d"], ["c", "d", "e"])] + [(["B"], ["k"], 4), (["B"], ["k", "l"], 9)]
+    sig = signatures(graph_of(spark, rows)).cache()
+    same_splits(D.discover(sig, tol=0.01), D.discover(sig, local_limit=3, tol=0.01))
+    with pytest.raises(ValueError):
+        D.discover(sig, local_limit=3, n_policy="auto")
+
+
+def test_literal_parents_hold_labels(spark):
+    g = graph_of(spark, [(["Post"], COMMON + ["language", "content"], 100), (["Post"], COMMON + ["imageFile"], 40)])
+    by = {v: {r.depth: r.keys_all for r in D.discover(g, parent_from=v).splits.collect()} for v in ("keys", "labels")}
+    assert by["keys"][0] == COMMON and by["labels"][0] == ["Post"] and by["keys"][1] == by["labels"][1]
+
+
+def test_edges_rise_to_the_nearest_common_supertype(spark):
+    """base <- middle <- {left, right}, base <- other: edges of left and right rise to middle, of left and other to base, of left alone nowhere."""
+    from graphschema.model import DiscoveryResult
+    from graphschema.operators.edgetypes import nearest_supertypes
+
+    def row(name, parent, depth, keys):
+        return ("L", name, parent, depth, 2, 1, 1, "x", 0, [], [], [], [1], ["L"], ["L"], keys, keys)
+
+    splits = spark.createDataFrame([row("b", None, 0, ["k"]), row("m", "b", 1, ["k", "m"]), row("l", "m", 2, ["k", "m", "l"]), row("r", "m", 2, ["k", "m", "r"]), row("o", "b", 1, ["k", "o"])], D.SPLITS)
+    result = DiscoveryResult(splits.limit(0), splits, splits.limit(0), {})
+    from graphschema.operators.hierarchy import typed_clusters
 
-    for g in (posts, graph(spark, sf, "g1")):
-        sig = signatures(g)
-        a, b = D.discover(sig, tol=0.0, max_iter=30).splits, D.discover(sig, backend="level", tol=0.0, max_iter=30).splits
-        cols = ["root", "cluster_id", "parent_id", "depth", "n_sigs", "cnt"]
-        assert sorted(map(str, a.select(cols).collect())) == sorted(map(str, b.select(cols).collect()))
+    ids = {r.cluster_id: r.type_id for r in typed_clusters(result).collect()}
+    shown = spark.createDataFrame([(["ONE"], ids["l"]), (["ONE"], ids["r"]), (["TWO"], ids["l"]), (["TWO"], ids["o"]), (["THREE"], ids["l"]), (["FOUR"], ids["m"]), (["FOUR"], ids["r"])], "labels array<string>, type string")
+    got = {(r.labels[0], r.nearest) for r in nearest_supertypes(shown, result).collect()}
+    assert got == {("ONE", ids["m"]), ("TWO", ids["b"]), ("THREE", ids["l"]), ("FOUR", ids["m"])}
 
 
 def test_unlabelled_nodes_and_root_links(spark):
@@ -93,7 +132,7 @@ def test_upkeep_and_validity(spark, posts):
     assert validate(graph_of(spark, [(["Post"], ["odd"], 2)]), types).count() == 2
 
 
-def test_export(spark, posts):
+def test_export(spark, posts, monkeypatch):
     r = D.discover(posts)
     schema = schema_graph(posts, r, "inherited")
     d = to_dict(schema)
@@ -101,6 +140,9 @@ def test_export(spark, posts):
     child = next(t for t in to_dict(schema, delta_as_optional=True)["node_types"] if t["extends"])
     assert child["mandatory"] == COMMON
     assert "EXTENDS" in to_text(schema) and to_dot(schema).startswith("digraph") and '"node_types"' in to_json(schema)
+    monkeypatch.setattr("graphschema.export.LIMIT", 2)
+    with pytest.raises(ValueError):
+        to_dict(schema)
     parent = next(t for t in d["node_types"] if not t["extends"])
     s = struct_of(r, posts.key_types, parent["id"])
     assert not s["browser"].nullable and s["content"].nullable

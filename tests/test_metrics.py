@@ -87,3 +87,12 @@ def test_hdbscan_beyond_the_limit_is_that_of_all_signatures(spark, monkeypatch):
             m.setattr(density, "DENSE_LIMIT", 20)
             assert {r.sig_id: (r.cluster, r.strength) for r in density.hdbscan(sig, metric=metric).collect()} == want
     assert len({c for c, _ in want.values()} - {-1}) > 3
+
+
+def test_expected_cells_equal_the_sum_of_terms():
+    lg = math.lgamma
+    for a, b, total in ((3, 4, 9), (50, 70, 200), (700, 900, 1500), (1, 1, 1)):
+        want = 0.0
+        for n in range(max(1, a + b - total), min(a, b) + 1):
+            want += n / total * math.log(total * n / (a * b)) * math.exp(lg(a + 1) + lg(b + 1) + lg(total - a + 1) + lg(total - b + 1) - lg(total + 1) - lg(n + 1) - lg(a - n + 1) - lg(b - n + 1) - lg(total - a - b + n + 1))
+        assert metrics.expected_cell(a, b, total) == pytest.approx(want, rel=1e-9)

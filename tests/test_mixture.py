@@ -47,3 +47,12 @@ def test_level_rounds_equal_the_kernel(spark):
     for c in "ab":
         m = fit_mixture([r[1] for r in rows if r[0] == c], [r[2] for r in rows if r[0] == c], tol=0, max_iter=12)
         assert [got[c].w1, got[c].m1, got[c].m2, got[c].v1, got[c].v2] == pytest.approx([m.weights[0], *m.means[:, 0], *m.covariances[:, 0, 0]], abs=1e-9)
+
+
+def test_features_on_a_line_have_a_regular_covariance():
+    x = np.array([[0.0, 0.0], [0.5, 0.5], [1.0, 1.0]])
+    m = fit_mixture(x, np.array([5.0, 1.0, 4.0]), 2)
+    side, r = predict(m, x)
+    assert side[0] != side[2] and np.isfinite(m.log_likelihood) and np.allclose(r.sum(1), 1)
+    three = fit_mixture(np.concatenate([x, x[:, :1]], 1), np.ones(3), 2)
+    assert all(np.linalg.eigvalsh(c).min() > 0 for c in three.covariances)
