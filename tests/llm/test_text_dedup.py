@@ -75,8 +75,9 @@ def test_a_star_of_copies_is_that_of_all_pairs(spark, monkeypatch):
     """Each copy links with the original, hardly ever with another copy."""
     import random
 
-    monkeypatch.setattr(minhash, "LEFT", 60, raising=False)
-    monkeypatch.setattr(minhash, "RIGHT", 150, raising=False)
+    monkeypatch.setattr(minhash, "LEFT", 6_000)
+    monkeypatch.setattr(minhash, "RIGHT", 15_000)
+    monkeypatch.setattr(minhash, "NAMES_AT_ONCE", 100)
     r, base = random.Random(7), prose(77, 100).split(" ")
     rows = [(200, " ".join(base))]
     for i in range(400):
@@ -92,6 +93,30 @@ def test_a_star_of_copies_is_that_of_all_pairs(spark, monkeypatch):
     assert {x.doc_id: x.component_id for x in got} == want
 
 
+def test_pairs_that_share_boilerplate_all_link(spark):
+    """Every document is near one other, and less near all others, so lists are long and nothing settles them at once."""
+    shared = prose(3, 180)
+    rows = []
+    for k in range(120):
+        own = prose(1000 + k, 17)
+        rows += [(2 * k, f"{shared} {own}"), (2 * k + 1, f"{shared} {own} end{k}")]
+    sets = {d: shingles(text, 3) for d, text in rows}
+    links = [(a, b) for a, b in combinations(sets, 2) if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])]
+    want = components(links, sets)
+    got = minhash.near_duplicates(spark, spark.createDataFrame(rows, "doc_id bigint, text string"), 3, (85, 100)).collect()
+    assert len(set(want.values())) > 100 and {x.doc_id: x.component_id for x in got} == want
+
+
+def test_equal_ids_with_other_texts_stay_apart(spark):
+    a, b, c = prose(11, 80), prose(12, 80), prose(13, 80)
+    near = lambda t: t + " more"
+    rows = [(1, a), (1, b), (2, near(a)), (3, near(b)), (4, c), (4, c), (2, c)]
+    got = sorted((r.doc_id, r.component_id) for r in minhash.near_duplicates(spark, spark.createDataFrame(rows, "doc_id bigint, text string")).collect())
+    assert got == [(1, 1), (1, 1), (2, 1), (2, 2), (3, 1), (4, 2), (4, 2)]
+    kept = minhash.drop_near_duplicates(spark, spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert sorted(map(tuple, kept)) == sorted([(1, a), (1, b), (2, c)])
+
+
 def test_near_duplicates_of_odd_rows(spark, odd_docs, no_docs):
     got = {(r.doc_id, r.n_shingles): r for r in minhash.near_duplicates(spark, odd_docs).collect()}
     by = {d: r for (d, _), r in got.items()}
@@ -158,6 +183,13 @@ def test_repeats_are_those_of_all_windows(spark, odd_docs, no_docs):
     assert repeats.remove_repeats(spark, no_docs).count() == 0
 
 
+def test_hot_phrases_go_window_by_window(spark):
+    docs = variants(spark, 40)
+    want = brute_repeats(docs.collect())
+    spans = lambda hot: {(r.pos, i) for r in repeats.repeated_windows(spark, docs, hot_classes=hot).collect() for x in r.spans for i in range(x.a, x.b + 1)}
+    assert spans(0) == spans(2) == spans(4000) and any(n for _, n, _ in want.values())
+
+
 def test_digest_of_kept_words(spark, odd_docs):
     r = repeats.remove_repeats(spark, odd_docs).withColumn("s", F.sha2(F.col("kept_text").cast("binary"), 256)).where("doc_id = 7").first()
     assert r.s == hashlib.sha256(b"one").hexdigest()

@@ -7,7 +7,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
-from graphschema.llm import packing, simple8b
+from graphschema.llm import packing, simple8b, tokens
 from graphschema.llm.tokens import PieceEncoder
 
 PATH = _tokenizer_assets.path("byte_bpe_50k.json")
@@ -24,6 +24,16 @@ def test_pieces_give_the_whole_texts_ids(texts):
     assert [np.frombuffer(x, "<u4").tolist() for x in PIECES.encode(texts)] == [whole(t) for t in texts]
 
 
+def test_kept_pieces_are_bounded(monkeypatch):
+    """Also when ids are read by zip(), which leaves the generator at its last one."""
+    monkeypatch.setattr(tokens, "PIECES_KEPT", 500)
+    own = PieceEncoder(PATH)
+    for k in range(40):
+        texts = [" ".join(f"w{k}x{j}" for j in range(50)) + " " + "y" * 60]
+        assert [np.frombuffer(x, "<u4").tolist() for _, x in zip(texts, own.encode(texts))] == [whole(t) for t in texts]
+        assert len(own.inner) <= 600
+
+
 @settings(max_examples=100, deadline=None)
 @given(st.lists(st.one_of(st.just(0), st.integers(0, 70), st.integers(0, 50256), st.integers(0, (1 << 64) - 1)), max_size=3000))
 def test_words_round_trip(values):
@@ -63,6 +73,16 @@ def test_shards_read_back_with_ids(spark, odd_docs, folder):
     rows = simple8b.read_ids(spark, folder, with_ids=True).collect()
     texts = {r.doc_id: r.text for r in odd_docs.collect()}
     assert len(rows) == odd_docs.count() and all(r.ids == whole(texts[r.doc_id]) + [2] for r in rows)
+    assert max(r.part for r in rows) == 0
+
+
+def test_files_roll_within_a_shard(spark, odd_docs, folder, monkeypatch):
+    monkeypatch.setattr(simple8b.ShardWriter, "CHUNK", simple8b.BLOCK)
+    files = simple8b.write_ids(odd_docs, folder, PATH, shard_mb=100, file_mb=0.001).collect()
+    rows = simple8b.read_ids(spark, folder, with_ids=True).collect()
+    texts = {r.doc_id: r.text for r in odd_docs.collect()}
+    assert len({(f.shard, f.part) for f in files}) == len(files) > 1 and sum(f.n_docs for f in files) == len(rows) == odd_docs.count()
+    assert all(r.ids == whole(texts[r.doc_id]) + [2] for r in rows)
 
 
 def check_packing(docs, rows, capacity):
@@ -119,16 +139,16 @@ def optimum(items, capacity):
 
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.integers(1, 20), min_size=1, max_size=9))
-def test_branch_and_bound_is_near_the_optimum(items):
+def test_branch_and_bound_reaches_the_optimum(items):
     counts = {s: items.count(s) for s in items}
-    plan, said = packing.bin_completion(counts, 20, nodes=2000)
+    plan, said = packing.bin_completion(counts, 20)
     held = {}
     for filling, times in plan:
         assert sum(s * n for s, n in filling) <= 20
         for s, n in filling:
             held[s] = held.get(s, 0) + n * times
     best = optimum(items, 20)
-    assert held == counts and said["lower_bound"] <= best <= said["sequences"] <= best + 1
+    assert held == counts and said["lower_bound"] <= best == said["sequences"]
     assert said["sequences"] <= sum(n for _, n in packing.best_fit(counts, 20))
 
 
@@ -145,6 +165,12 @@ def test_sequences_of_five_and_more_pieces_reach_the_optimum():
     assert better
 
 
+@pytest.mark.parametrize("capacity,items,best", [(60, [2, 5, 5, 8, 10, 10, 11, 12, 14, 15, 27], 2), (100, [11, 12, 14, 19, 25, 26, 27, 33, 37, 46, 46], 3)])
+def test_fillings_of_many_pieces_are_seen(capacity, items, best):
+    plan, said = packing.bin_completion({s: items.count(s) for s in items}, capacity)
+    assert best == optimum(items, capacity) == said["sequences"] and said["optimal"]
+
+
 def test_fillings_of_any_number_of_pieces():
     sizes = [11, 12, 13, 14]
     found = list(packing.completions(sizes, dict.fromkeys(sizes, 3), 14, 50, lambda: True))
