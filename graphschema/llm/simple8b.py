@@ -14,15 +14,16 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.fs as pafs
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import new_folder, parts_for
-from .tokens import encoder
+from .common import materialise, new_folder, parts_for
+from .tokens import encoder, trim
 
 MAGIC = b"S8BIDS01"
 BLOCK = 1024
-CHUNK_BLOCKS = 512
+CHUNK_BLOCKS = 128
+MOST_PARTITIONS = 100_000
 
 # Ids in a word by selector; selector 0 is a run of zeros and selector 1 the escape, whose value is the
 # next word. Bits of each id by selector.
@@ -170,43 +171,55 @@ def read_block(data: bytes, k: int) -> np.ndarray:
     return unpack(words[blocks[k] : blocks[k + 1]])
 
 
-def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int | None = 2, shard_mb: float = 4) -> DataFrame:
-    """Encodes every whole text (null: empty) and writes shard files in ascending doc_id order (nulls first).
+def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int | None = 2, shard_mb: float = 4, file_mb: float = 8) -> DataFrame:
+    """Encodes every whole text (null: empty) and writes shard files in ascending doc_id order (nulls first; equal ids by text).
 
-    Range partitions become shards of some MB, so no task grows with the corpus. A task writes under a name of its own
-    attempt and then moves the file, so a retried task leaves one good file. Returns shard, path, n_docs, n_ids (one
-    row for each shard; this frame writes when it runs).
+    Range partitions (MOST_PARTITIONS at most) become shards, and a shard's files end after the document that fills file_mb, so neither tasks nor files grow with the corpus. A task writes under a name of its own
+    attempt and then moves the file, so a retried task leaves one good file. Repeated rows are written one by one. Returns shard, part, path, n_docs, n_ids (one
+    row for each file; this frame writes when it runs).
     """
     cols = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    cols = cols.repartitionByRange(parts_for(cols, shard_mb), "doc_id").sortWithinPartitions("doc_id", "text")
+    cols = cols.repartitionByRange(parts_for(cols, shard_mb, most=MOST_PARTITIONS), "doc_id").sortWithinPartitions("doc_id", "text")
     end = b"" if end_id is None else np.array([end_id], "<u4").tobytes()
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task = TaskContext.get()
         store, root = pafs.FileSystem.from_uri(folder)
-        own, writer = f"{root}/_writing-{task.partitionId()}-{task.taskAttemptId()}", None
+        own, writer, part, rows = f"{root}/_writing-{task.partitionId()}-{task.taskAttemptId()}", None, 0, []
+
+        def finish() -> tuple:
+            n = writer.close()
+            writer.out.close()
+            name = f"{root}/shard-{task.partitionId():06d}-{part:06d}.s8b"
+            if store.get_file_info(name).type != pafs.FileType.NotFound:
+                store.delete_file(name)  # of an attempt that was lost
+            store.move(own, name)
+            return task.partitionId(), part, name, len(writer.names), n
+
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                if writer is None:
-                    store.create_dir(root, recursive=True)
-                    writer = ShardWriter(store.open_output_stream(own))
-                for name, ids in zip(part.column(0).to_pylist(), encoder(tokenizer).encode(part.column(1).to_pylist())):
+            for at in range(0, batch.num_rows, 64):
+                some = batch.slice(at, 64)
+                for name, ids in zip(some.column(0).to_pylist(), encoder(tokenizer).encode(some.column(1).to_pylist())):
+                    if writer is None:
+                        store.create_dir(root, recursive=True)
+                        writer = ShardWriter(store.open_output_stream(own))
                     writer.add(name, ids + end)
-        if writer is None:
-            return
-        n = writer.close()
-        writer.out.close()
-        name = f"{root}/shard-{task.partitionId():06d}.s8b"
-        store.move(own, name)
-        yield pa.RecordBatch.from_arrays([pa.array([task.partitionId()], pa.int32()), pa.array([name]), pa.array([len(writer.names)], pa.int64()), pa.array([n], pa.int64())], ["shard", "path", "n_docs", "n_ids"])
+                    if 8 * writer.n_words >= file_mb * 1e6:
+                        rows.append(finish())
+                        writer, part = None, part + 1
+            del batch
+            trim()
+        if writer is not None:
+            rows.append(finish())
+        kinds = (pa.int32(), pa.int32(), pa.string(), pa.int64(), pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(list(zip(*rows)) or [[]] * 5, kinds)], ["shard", "part", "path", "n_docs", "n_ids"])
 
-    return cols.mapInArrow(write, "shard int, path string, n_docs bigint, n_ids bigint")
+    return cols.mapInArrow(write, "shard int, part int, path string, n_docs bigint, n_ids bigint")
 
 
 def read_ids(spark: SparkSession, folder: str, with_ids: bool = False) -> DataFrame:
-    """Documents of the shard files: shard, doc_id, place (in the shard), first (ids before it in the shard), n_tokens, ids_crc32[, ids]."""
-    kind = "shard int, doc_id bigint, place bigint, first bigint, n_tokens bigint, ids_crc32 bigint" + ", ids array<int>" * with_ids
+    """Documents of the shard files: shard, part, doc_id, place (in the file), first (ids before it in the file), n_tokens, ids_crc32[, ids]; a file at a time is in memory."""
+    kind = "shard int, part int, doc_id bigint, place bigint, first bigint, n_tokens bigint, ids_crc32 bigint" + ", ids array<int>" * with_ids
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -228,8 +241,10 @@ def read_ids(spark: SparkSession, folder: str, with_ids: bool = False) -> DataFr
                         value = zlib.crc32(view[here:], value if begun else 0)
                         begun += (len(ids) - here) // 4
                 crc += [0] * (len(length) - len(crc))
+                shard, part = path[:-4].rsplit("-", 2)[1:]
                 cols = [
-                    pa.array(np.full(len(names), int(path.rsplit("-", 1)[1][:-4]), np.int32)),
+                    pa.array(np.full(len(names), int(shard), np.int32)),
+                    pa.array(np.full(len(names), int(part), np.int32)),
                     pa.array(names, mask=null.astype(bool)),
                     pa.array(np.arange(len(names))),
                     pa.array(ends - lengths),
@@ -238,7 +253,7 @@ def read_ids(spark: SparkSession, folder: str, with_ids: bool = False) -> DataFr
                 ]
                 if with_ids:
                     cols.append(pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array(np.frombuffer(b"".join(kept), "<u4").astype(np.int32))))
-                yield pa.RecordBatch.from_arrays(cols, ["shard", "doc_id", "place", "first", "n_tokens", "ids_crc32"] + ["ids"] * with_ids)
+                yield pa.RecordBatch.from_arrays(cols, ["shard", "part", "doc_id", "place", "first", "n_tokens", "ids_crc32"] + ["ids"] * with_ids)
 
     files = spark.read.format("binaryFile").option("pathGlobFilter", "*.s8b").load(folder).select("path", "content")
     return files.mapInArrow(read, kind)
@@ -251,12 +266,15 @@ def encode_corpus(spark: SparkSession, docs: DataFrame, tokenizer: str, end_id:
     rows; equal doc_ids come in the order of their texts. Other columns of docs are ignored.
     """
     folder = new_folder(spark, "ids")
-    shards = write_ids(docs, folder, tokenizer, end_id).select("shard", "n_ids").collect()  # one row a shard
+    files = materialise(spark, write_ids(docs, folder, tokenizer, end_id).select("shard", "part", "n_ids"), "files")
+    shards = files.groupBy("shard").agg(F.sum("n_ids").alias("n")).collect()  # MOST_PARTITIONS rows at most
     if not shards:
         return spark.createDataFrame([], "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint")
     total, before = 0, []
-    for shard, n in sorted((r.shard, r.n_ids) for r in shards):
+    for shard, n in sorted((r.shard, r.n) for r in shards):
         before.append((shard, total))
         total += n
-    base = F.broadcast(spark.createDataFrame(before, "shard int, base bigint"))  # one row a shard
-    return read_ids(spark, folder).join(base, "shard").select("doc_id", (F.col("base") + F.col("first")).alias("start"), "n_tokens", "ids_crc32")
+    base = F.broadcast(spark.createDataFrame(before, "shard int, base bigint"))
+    own = Window.partitionBy("shard").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    begin = files.join(base, "shard").select("shard", "part", (F.col("base") + F.coalesce(F.sum("n_ids").over(own), F.lit(0))).alias("begin"))
+    return read_ids(spark, folder).join(begin, ["shard", "part"]).select("doc_id", (F.col("begin") + F.col("first")).alias("start"), "n_tokens", "ids_crc32")

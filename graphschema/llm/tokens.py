@@ -7,15 +7,17 @@ as bytes, and joins them; every id still comes from the library and the result e
 
 from __future__ import annotations
 
+import ctypes
 import os
 import re
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 
 #: Characters handled at once, and pieces and their longest length kept between batches: bounds of a worker's memory.
-CHARS_AT_ONCE = 1_500_000
-PIECES_KEPT = 400_000
+CHARS_AT_ONCE = 1_000_000
+PIECES_KEPT = 900_000
 PIECES_AT_ONCE = 5_000
 LONGEST_KEPT = 48
 
@@ -34,6 +36,7 @@ class PieceEncoder:
         self.library = Tokenizer.from_file(path)
         self.inner: dict[str, bytes] = {}
         self.again: set[str] = set()
+        self.long: list[str] = []
         names = [self.library.id_to_token(i) for i in range(self.library.get_vocab_size())]
         self.bytes_of = np.array([len(x or "") for x in names], np.int64)  # a byte-level token has a character for each byte
 
@@ -66,7 +69,18 @@ class PieceEncoder:
         if batch:
             yield from self._encode(batch)
 
+    def _forget(self) -> None:
+        """Bounds what is kept. Called before a batch, as whoever reads a batch's ids may stop at the last one."""
+        for piece in self.long:
+            self.inner.pop(piece, None)
+        self.long = []
+        if len(self.inner) > PIECES_KEPT:  # those met more than once stay, unless they are too many
+            stay = self.again if len(self.again) < PIECES_KEPT // 2 else ()
+            self.inner = {x: self.inner[x] for x in stay if x in self.inner}
+            self.again = set()
+
     def _encode(self, texts: list[str]) -> Iterator[bytes]:
+        self._forget()
         split = [x.split(" ") for x in texts]
         wanted = set().union(*split)
         # A space beside white space is no place to cut; kept pieces have none at their ends, so only new ones are looked at.
@@ -78,16 +92,19 @@ class PieceEncoder:
         heads = self._by_library([x[0] for x in split])
         self.again.update(wanted.difference(new))
         self.inner.update(zip(new, self._inner_ids([" " + x for x in new])))
+        self.long = [x for x in new if len(x) > LONGEST_KEPT]
         ids = self.inner.__getitem__
         for head, pieces in zip(heads, split):
             yield head + b"".join(map(ids, pieces[1:]))
-        for piece in new:
-            if len(piece) > LONGEST_KEPT:
-                del self.inner[piece]
-        if len(self.inner) > PIECES_KEPT:  # those met more than once stay, or of the last batch if they are too many
-            stay = self.again if len(self.again) < PIECES_KEPT // 2 else wanted
-            self.inner = {x: self.inner[x] for x in stay if x in self.inner}
-            self.again = set()
+
+
+def trim() -> None:
+    """Gives memory that was freed back to the system: workers live on between tasks, and what they hold idle counts against the executor."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
 
 
 def encoder(path: str) -> PieceEncoder:
