@@ -261,7 +261,7 @@ b AS (
   FROM t),
 c AS (
   SELECT *, (SELECT min(x) FROM (SELECT unnest(range(greatest(1, blocks * 618 // 1000), blocks * 618 // 1000 + 1000)) AS x) WHERE gcd(x, blocks) = 1) AS a,
-         ({number} * 7919 + no * 104729) % blocks AS shift
+         ({number * 7919}::BIGINT + no * 104729) % blocks AS shift
   FROM b),
 p AS (
   SELECT s.doc_id, s.source, s.size, (sum(s.size) OVER (PARTITION BY s.source ORDER BY k, s.doc_id, s.size ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - s.size)::BIGINT AS st
