@@ -1,3 +1,5 @@
+import threading
+
 import pytest
 from pyspark.sql import SparkSession
 
@@ -33,3 +35,15 @@ def duck():
     for t in "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split():
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{SF}/{t}.parquet')")
     return con
+
+
+@pytest.fixture(autouse=True)
+def sql_that_ends(request):
+    """A statement of DuckDB that runs on for five minutes is interrupted: it fails its test instead of holding up the run."""
+    if "duck" not in request.fixturenames:
+        yield
+        return
+    timer = threading.Timer(300, request.getfixturevalue("duck").interrupt)
+    timer.start()
+    yield
+    timer.cancel()
