@@ -105,7 +105,7 @@ def recluster(nodes: DataFrame, each: Callable[[DataFrame, int], None], checkpoi
 
 
 def drain(stream: DataFrame, name: str, mode: str, checkpoint: str | None = None) -> StreamingQuery:
-    """Runs a stream over all that is there into an in-memory table."""
+    """Runs a stream over all that is there into an in-memory table of the driver: for results of a bounded size (histograms, windows, signatures)."""
     writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
     if checkpoint:
         writer = writer.option("checkpointLocation", checkpoint)
@@ -114,6 +114,28 @@ def drain(stream: DataFrame, name: str, mode: str, checkpoint: str | None = None
     return q
 
 
-def dropped_rows(query: StreamingQuery) -> int:
-    """Rows that came after the watermark, as the progress of all its batches counts them."""
+def drain_to_files(stream: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """Runs an appending stream over all that is there into Parquet files, which the tasks write: for results that grow with the input."""
+    stream.writeStream.format("parquet").outputMode("append").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(path)
+
+
+def dropped_groups(query: StreamingQuery) -> int:
+    """Groups that came after the watermark, as the progress of the last batches (spark.sql.streaming.numRecentProgressUpdates) counts them. An aggregation sees the rows of
+    a batch already counted by group, so this is not a number of rows unless every row is its own group."""
     return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
+def kept_and_dropped(query: StreamingQuery, kept: DataFrame, arrived: DataFrame, keys: list[str]) -> DataFrame:
+    """kept, dropped: rows that an aggregation by window and file counted, and rows of the groups that it never gave as they came too late.
+
+    A file is read in one batch, so a group of (window, file) is counted or dropped as a whole. kept: keys, cnt as the stream gave them; arrived: the
+    same of all files. Raises an error if the progress, where it
+    still holds all batches, has counted another number of dropped groups.
+    """
+    late = arrived.join(kept.select(*keys), keys, "left_anti").agg(F.coalesce(F.sum("cnt"), F.lit(0)).alias("dropped"), F.count("*").alias("groups"))
+    row = kept.agg(F.coalesce(F.sum("cnt"), F.lit(0)).alias("kept")).join(late).first()
+    every_batch = query.recentProgress and query.recentProgress[0]["batchId"] == 0
+    if every_batch and row.groups != (counted := dropped_groups(query)):
+        raise ValueError(f"{row.groups} groups are missing, but the stream's progress counts {counted} as late")
+    return kept.sparkSession.range(1).select(F.lit(row.kept).cast("bigint").alias("kept"), F.lit(row.dropped).cast("bigint").alias("dropped"))
