@@ -34,6 +34,21 @@ def test_kept_pieces_are_bounded(monkeypatch):
         assert len(own.inner) <= 600
 
 
+def test_marks_at_words_need_no_encoding_of_their_own(monkeypatch):
+    mine, asked = PieceEncoder(PATH), []
+    monkeypatch.setattr(mine, "_inner_ids", lambda x, f=mine._inner_ids: asked.extend(x) or f(x))
+    text = "a gar\u00e7onnet, gar\u00e7onnet; gar\u00e7onnet.\nThe gar\u00e7onnet's x\u00b2, \u03b1\u03b2c, cafe\u0301, don't<|endoftext|>a ab\u03b1, a1 \u01c5z! \ud55c, z"
+    assert [np.frombuffer(x, "<u4").tolist() for x in mine.encode([text])] == [whole(text)]
+    assert sum("gar" in x for x in asked) == 1
+
+
+def test_released_pieces_are_encoded_again(monkeypatch):
+    monkeypatch.setattr(tokens, "_encoders", {})
+    first = list(tokens.encoder(PATH).encode(["some words, some words"]))
+    tokens.release()
+    assert not tokens.encoder(PATH).inner and list(tokens.encoder(PATH).encode(["some words, some words"])) == first
+
+
 @settings(max_examples=100, deadline=None)
 @given(st.lists(st.one_of(st.just(0), st.integers(0, 70), st.integers(0, 50256), st.integers(0, (1 << 64) - 1)), max_size=3000))
 def test_words_round_trip(values):
