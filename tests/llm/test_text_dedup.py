@@ -153,6 +153,14 @@ def test_lines_are_those_of_all_pairs(spark, odd_docs, no_docs):
     assert lines.dedup_lines(spark, no_docs).count() == 0
 
 
+def test_members_of_a_settled_group_meet_no_further(spark):
+    docs = spark.createDataFrame([(i, prose(1, 30) + f" own{i}") for i in range(30)], "doc_id bigint, text string")
+    classes = lines.line_classes(spark, docs, (80, 100)).localCheckpoint()
+    pairs = lambda settled: sum(lines.remaining_pairs(classes.withColumn("matched", (F.col("pos") > settled).cast("int")), (80, 100), k).count() for k in range(lines.PASSES))
+    assert pairs(29) >= 435 and pairs(0) == 0
+    assert 1 <= pairs(1) <= lines.PASSES  # the second line alone still asks
+
+
 def test_lines_stay_in_the_jvm(spark, odd_docs):
     plan = lines.dedup_lines(spark, odd_docs)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|Arrow", plan)
