@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialise
+from .tokens import release
 from .words import slices, words_of
 
 LEXICONS = 10
@@ -132,6 +133,7 @@ def learn_lexicon(train: DataFrame, max_entries: int = 600, least: int = 3, shar
     one = train.dropDuplicates(["text", "toxic"]).select("text", "toxic")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         for batch in batches:
             toxic = batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64)
             for a, b in slices(batch.column(0)):
@@ -251,6 +253,7 @@ def vote_histogram(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
     """pattern, n over all documents: at most 2**voters rows."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         for batch in batches:
             for a, b in slices(batch.column(0)):
                 key, n = np.unique(pack_votes(lexicon.votes(batch.column(0)[a:b])), return_counts=True)
@@ -265,6 +268,7 @@ def train(spark: SparkSession, docs: DataFrame, labels: DataFrame, max_rows: int
     lexicon = learn_lexicon(rows)
 
     def hits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         for batch in batches:
             for a, b in slices(batch.column(0)):
                 column = batch.column(0)[a:b]
@@ -293,6 +297,7 @@ def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
     cols = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
     def rate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         for batch in batches:
             total = np.full(batch.num_rows, lexicon.bias)
             for a, b in slices(batch.column(1)):
@@ -320,6 +325,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, labels: DataFrame, threshol
     at = docs.columns.index("text")
 
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release()
         for batch in batches:
             total = np.full(batch.num_rows, lexicon.bias)
             column = batch.column(at).cast(pa.string())
